@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-ORACLE: dict[str, str] = {}
+from rulemill.llm import quality
+
+ORACLE: dict[str, str] = {"op3_quality": quality.expected_sql()}
 
 ORACLE["op2_warc"] = """
 WITH p AS (

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulemill.llm import byte_bpe, chat_collapse, sharding, url_filter, warc
+from rulemill.llm import byte_bpe, chat_collapse, quality, sharding, toxicity, url_filter, warc
 from rulemill.llm.common import documents
 
 #: The rules of the url contract.
@@ -32,10 +32,18 @@ def pattern() -> str:
     return _tokenizer_assets.PATTERN
 
 
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
 def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archive_round_trip(spark.read.parquet(f"{sf_dir}/pages.parquet"))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality_verdicts(documents(spark, sf_dir))
+
+
 def op4_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.encode_documents(documents(spark, sf_dir), rank_file(), pattern())
 
@@ -60,4 +68,4 @@ def op10_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_collapse.collapse_conversations(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
-QUERIES = {f.__name__: f for f in (op2_warc, op4_byte_bpe, op5_sharding, op8_url_filter, op10_chat)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_warc, op3_quality, op4_byte_bpe, op5_sharding, op8_url_filter, op10_chat)}
