@@ -1,7 +1,7 @@
 """Quality rules under weak supervision.
 
 Rules vote good (1), bad (-1) or abstain (0) on each text. Expectation-maximisation over the counts of vote patterns
-(at most 3 ** rules of them, whatever the corpus) estimates each rule's accuracy and the share of good texts, without labels; a
+(at most 3 ** rules of them, whatever the corpus) estimates how accurate each rule is on good and on bad texts, and the share of good ones, without labels, from the texts that pass the base limits; a
 text stays if the base limits hold and its posterior probability of being good is at least one half. So one strict rule
 cannot reject what the accurate ones approve. All features are column expressions within one row: no shuffle but
 that of the pattern counts.
@@ -14,8 +14,6 @@ table gives no rows; extra columns are ignored by quality_verdicts and carried b
 
 from __future__ import annotations
 
-from math import log
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -24,8 +22,8 @@ from rulemill.llm.common import SPACE, materialise
 #: The window of the base limits, in words, and the limits.
 WINDOW, MIN_WORDS, MAX_REPEAT_PERCENT = 5, 10, 20
 ROUNDS = 12
-#: Starting accuracy and share; estimates stay within the bounds.
-START_ACCURACY, START_SHARE, LOW, HIGH = 0.8, 0.8, 0.55, 0.98
+#: Starting share of good texts, starting chance of a good and a bad vote on good texts and on bad texts, and the least chance of any vote.
+START_SHARE, START, LEAST = 0.8, {"good": (0.85, 0.05), "bad": (0.5, 0.3)}, 0.001
 
 
 def word_array(text: Column) -> Column:
@@ -65,6 +63,7 @@ def features(docs: DataFrame, carry: list[Column | str]) -> DataFrame:
         F.size(F.array_distinct(lines)).cast("bigint").alias("n_distinct_lines"),
         repeat_words("w").alias("n_repeat_words"),
         F.size(F.array_distinct("w")).cast("bigint").alias("n_distinct_words"),
+        F.size(F.filter("w", lambda x: F.char_length(x) <= 3)).cast("bigint").alias("n_short_words"),
         (chars - F.char_length(F.regexp_replace(t, "[A-Z]", ""))).cast("bigint").alias("n_capitals"),
         (chars - F.char_length(F.replace(t, F.lit("!"), F.lit("")))).cast("bigint").alias("n_shouts"),
     )
@@ -78,9 +77,10 @@ def _vote(good: str, bad: str) -> str:
 #: Rule name and its vote, as SQL over the feature columns. Whole numbers only, so that every engine votes alike.
 RULES: dict[str, str] = {
     "symbols": _vote("50 * n_symbols <= n_words", "10 * n_symbols > n_words"),
-    "lines": _vote("n_dup_lines = 0", "5 * n_dup_lines > n_lines"),
-    "repeats": _vote("50 * n_repeat_words <= n_words", "10 * n_repeat_words > n_words"),
+    "lines": _vote("n_dup_lines = 0", "2 * n_dup_lines > n_lines"),
+    "repeats": _vote("50 * n_repeat_words <= n_words", "100 * n_repeat_words > 15 * n_words"),
     "word_length": _vote("word_chars BETWEEN 3 * n_words AND 9 * n_words", "word_chars < 2 * n_words OR word_chars > 14 * n_words"),
+    "short_words": _vote("5 * n_short_words >= n_words", "20 * n_short_words < n_words"),
     "capitals": _vote("10 * n_capitals <= word_chars", "3 * n_capitals > word_chars"),
     "shouts": _vote("50 * n_shouts <= n_words", "10 * n_shouts > n_words"),
     "variety": _vote("2 * n_distinct_words >= n_words", "n_words BETWEEN 20 AND 1000 AND 4 * n_distinct_words < n_words"),
@@ -88,30 +88,43 @@ RULES: dict[str, str] = {
 BASE_FAILED = f"(n_words < {MIN_WORDS} OR 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words)"
 
 
-def posterior(share: float, accuracy: list[float]) -> Column:
-    """Probability that a text is good, from its votes."""
-    score = F.lit(log(share / (1 - share)))
-    for rule, a in zip(RULES, accuracy, strict=True):
-        score = score + F.col(f"vote_{rule}") * F.lit(log(a / (1 - a)))
-    return F.lit(1.0) / (F.lit(1.0) + F.exp(-score))
+#: Names of the estimates: of each rule, the chance of a good (p) and a bad (n) vote on good (g) and bad (b) texts.
+ESTIMATES = [f"{rule}_{y}{v}" for rule in RULES for y in "gb" for v in "pn"]
+
+
+def starting() -> dict[str, float]:
+    first = {"gp": START["good"][0], "gn": START["good"][1], "bp": START["bad"][0], "bn": START["bad"][1]}
+    return {"share": START_SHARE} | {e: first[e[-2:]] for e in ESTIMATES}
+
+
+def posterior_sql(value) -> str:
+    """SQL of the probability that a text is good; value gives the SQL of an estimate by its name."""
+    score = f"ln({value('share')} / (1 - {value('share')}))"
+    for r in RULES:
+        gp, gn, bp, bn = (value(f"{r}_{x}") for x in ("gp", "gn", "bp", "bn"))
+        score += f" + CASE vote_{r} WHEN 1 THEN ln({gp} / {bp}) WHEN -1 THEN ln({gn} / {bn}) ELSE ln(greatest({LEAST}, 1 - {gp} - {gn}) / greatest({LEAST}, 1 - {bp} - {bn})) END"
+    return f"1.0 / (1.0 + exp(-({score})))"
+
+
+def update_sql() -> dict[str, str]:
+    """SQL of the next estimates over patterns with a count n and a posterior p."""
+    clip = lambda x: f"round(least({1 - LEAST}, greatest({LEAST}, {x})), 9)"
+    found = {"share": clip("sum(p * n) / sum(n)")}
+    for e in ESTIMATES:
+        weight = "p * n" if e[-2] == "g" else "(1 - p) * n"
+        found[e] = clip(f"sum(CASE WHEN vote_{e[:-3]} = {1 if e[-1] == 'p' else -1} THEN {weight} ELSE 0.0 END) / sum({weight})")
+    return found
 
 
-def estimate(votes: DataFrame, rounds: int = ROUNDS) -> tuple[float, list[float]]:
-    """Share of good texts and accuracy of each rule, by expectation-maximisation on pattern counts."""
-    names = [f"vote_{r}" for r in RULES]
-    patterns = materialise(votes.groupBy(*names).agg(F.count("*").alias("n")), "vote-patterns")
-    share, accuracy = START_SHARE, [START_ACCURACY] * len(RULES)
+def estimate(votes: DataFrame, rounds: int = ROUNDS) -> dict[str, float]:
+    """Estimates by name, by expectation-maximisation on the counts of vote patterns."""
+    patterns = materialise(votes.groupBy(*(f"vote_{r}" for r in RULES)).agg(F.count("*").alias("n")), "vote-patterns")
+    now = starting()
     for _ in range(rounds):
-        p = posterior(share, accuracy)
-        sums = [F.sum(p * F.col("n")), F.sum("n")]
-        for v in names:
-            agree = F.when(F.col(v) > 0, p).otherwise(F.lit(1.0) - p)
-            sums += [F.sum(F.when(F.col(v) != 0, agree * F.col("n"))), F.sum(F.when(F.col(v) != 0, F.col("n")))]
-        got = patterns.agg(*(s.alias(f"s{i}") for i, s in enumerate(sums))).first()
-        ratio = lambda a, b, old: round(min(HIGH, max(LOW, a / b)), 9) if b else old
-        share = ratio(got[0], got[1], share)
-        accuracy = [ratio(got[2 + 2 * i], got[3 + 2 * i], accuracy[i]) for i in range(len(names))]
-    return share, accuracy
+        step = patterns.withColumn("p", F.expr(posterior_sql(lambda e: f"{now[e]!r}D")))
+        got = step.agg(*(F.expr(v).alias(k) for k, v in update_sql().items())).first().asDict()
+        now = {k: now[k] if got[k] is None else got[k] for k in now}
+    return now
 
 
 def judged(docs: DataFrame, carry: list[Column | str]) -> DataFrame:
@@ -119,8 +132,8 @@ def judged(docs: DataFrame, carry: list[Column | str]) -> DataFrame:
     rows = features(docs, carry)
     rows = rows.withColumns({f"vote_{k}": F.expr(v).cast("tinyint") for k, v in RULES.items()}).withColumn("base_failed", F.expr(BASE_FAILED))
     rows = materialise(rows, "quality")
-    share, accuracy = estimate(rows.where("n_words > 0"))
-    rows = rows.withColumn("posterior", posterior(share, accuracy))
+    found = estimate(rows.where("NOT base_failed"))
+    rows = rows.withColumn("posterior", F.expr(posterior_sql(lambda e: f"{found[e]!r}D")))
     return rows.withColumn("kept", ~F.col("base_failed") & (F.col("posterior") >= 0.5))
 
 
@@ -136,13 +149,11 @@ def keep_good(docs: DataFrame) -> DataFrame:
 
 def expected_sql() -> str:
     """DuckDB SQL of quality_verdicts: the same features, and the estimation unrolled round by round."""
-    rules = list(RULES)
-    clip = lambda x: f"round(least({HIGH}, greatest({LOW}, {x})), 9)"
-    post = lambda: "1.0 / (1.0 + exp(-(ln(share / (1 - share))" + "".join(f" + vote_{r} * ln(a_{r} / (1 - a_{r}))" for r in rules) + ")))"
-    steps = [f"e0 AS (SELECT {START_SHARE}::DOUBLE AS share, " + ", ".join(f"{START_ACCURACY}::DOUBLE AS a_{r}" for r in rules) + ")"]
+    post = posterior_sql(lambda e: e)
+    steps = [f"e0 AS (SELECT {', '.join(f'{v}::DOUBLE AS {k}' for k, v in starting().items())})"]
     for k in range(1, ROUNDS + 1):
-        rates = [f"coalesce({clip(f'sum(CASE WHEN vote_{r} > 0 THEN p * n WHEN vote_{r} < 0 THEN (1 - p) * n END) / sum(CASE WHEN vote_{r} <> 0 THEN n END)')}, max(a_{r})) AS a_{r}" for r in rules]
-        steps.append(f"e{k} AS (SELECT coalesce({clip('sum(p * n) / sum(n)')}, max(share)) AS share, {', '.join(rates)} FROM (SELECT *, {post()} AS p FROM patterns, e{k - 1}))")
+        rates = ", ".join(f"coalesce({v}, max({name})) AS {name}" for name, v in update_sql().items())
+        steps.append(f"e{k} AS MATERIALIZED (SELECT {rates} FROM (SELECT *, {post} AS p FROM patterns, e{k - 1}))")
     votes = ", ".join(f"({v})::INT AS vote_{k}" for k, v in RULES.items())
     return rf"""
 WITH w AS (
@@ -159,14 +170,14 @@ WITH w AS (
   SELECT doc_id, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars,
          (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')))::BIGINT AS n_symbols, len(lines)::BIGINT AS n_lines,
          (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(n_repeat_words, 0) AS n_repeat_words,
-         len(list_distinct(w))::BIGINT AS n_distinct_words, (length(t) - length(regexp_replace(t, '[A-Z]', '', 'g')))::BIGINT AS n_capitals,
+         len(list_distinct(w))::BIGINT AS n_distinct_words, len(list_filter(w, lambda x: length(x) <= 3))::BIGINT AS n_short_words, (length(t) - length(regexp_replace(t, '[A-Z]', '', 'g')))::BIGINT AS n_capitals,
          (length(t) - length(replace(t, '!', '')))::BIGINT AS n_shouts
   FROM l LEFT JOIN r USING (k)
 ), v AS (
   SELECT *, {votes}, {BASE_FAILED} AS base_failed FROM f
 ), patterns AS (
-  SELECT {', '.join(f'vote_{r}' for r in rules)}, count(*) AS n FROM v WHERE n_words > 0 GROUP BY ALL
+  SELECT {', '.join(f'vote_{r}' for r in RULES)}, count(*) AS n FROM v WHERE NOT base_failed GROUP BY ALL
 ), {", ".join(steps)}
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND {post()} >= 0.5 AS kept, round({post()}, 6) AS posterior
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND {post} >= 0.5 AS kept, round({post}, 6) AS posterior
 FROM v, e{ROUNDS}
 """
