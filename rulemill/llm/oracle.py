@@ -59,3 +59,32 @@ SELECT conv_id, ((t.n - 1) // 256)::BIGINT AS part, count(*)::BIGINT AS n_turns,
        string_agg('<|' || t.role || '|>' || chr(10) || t.text || '<|end|>', chr(10) ORDER BY t.n) AS rendered
 FROM t SEMI JOIN kept USING (conv_id) GROUP BY 1, 2
 """
+
+#: The window rule of the decontamination contract, shared with the pipeline; {docs} and {bench} are relations.
+HITS = r"""
+  d_words AS (
+    SELECT *, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '') AS w
+    FROM (SELECT row_number() OVER () AS k, * FROM {docs})
+  ), i_words AS (
+    SELECT DISTINCT item_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '') AS w FROM benchmark
+  ), i_win AS (
+    SELECT DISTINCT item_id, least(13, len(w)) AS n, array_to_string(w[s : s + least(13, len(w)) - 1], ' ') AS g
+    FROM i_words, LATERAL (SELECT unnest(range(1, greatest(1, len(w) - 12) + 1)) AS s) WHERE len(w) > 0
+  ), lengths AS (SELECT DISTINCT n FROM i_win
+  ), d_win AS (
+    SELECT k, n, s, array_to_string(w[s : s + n - 1], ' ') AS g
+    FROM d_words, lengths, LATERAL (SELECT unnest(range(1, len(w) - n + 2)) AS s) WHERE len(w) >= n
+  ), m AS (SELECT k, s, n, item_id FROM d_win JOIN i_win USING (n, g)
+  ), hit AS (
+    SELECT k, count(DISTINCT p)::BIGINT AS n_hit FROM m, LATERAL (SELECT unnest(range(s, s + n)) AS p) GROUP BY 1
+  ), ids AS (
+    SELECT k, count(DISTINCT item_id)::BIGINT AS n_items, array_to_string(list_sort(list(DISTINCT item_id::VARCHAR)), ',') AS items FROM m GROUP BY 1
+  )
+"""
+
+ORACLE["op6_decontaminate"] = f"""
+WITH {HITS.format(docs="documents")}
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256,
+       coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
+FROM d_words LEFT JOIN hit USING (k) LEFT JOIN ids USING (k)
+"""
