@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulemill.llm import byte_bpe, chat_collapse, decontaminate, quality, sharding, toxicity, url_filter, warc
+from rulemill.llm import byte_bpe, chat_collapse, decontaminate, near_dedup, quality, sharding, toxicity, url_filter, warc
 from rulemill.llm.common import documents
 
 #: The rules of the url contract.
@@ -56,6 +56,10 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet")).drop("k")
 
 
+def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(documents(spark, sf_dir))
+
+
 def listed_urls(pages: DataFrame) -> DataFrame:
     """The list of the url query: canonical URLs of the pages on spam hosts."""
     host, path = url_filter.host_of(F.col("url")), url_filter.path_of(F.col("url"))
@@ -72,4 +76,4 @@ def op10_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_collapse.collapse_conversations(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_warc, op3_quality, op4_byte_bpe, op5_sharding, op6_decontaminate, op8_url_filter, op10_chat)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_warc, op3_quality, op4_byte_bpe, op5_sharding, op6_decontaminate, op7_near_dedup, op8_url_filter, op10_chat)}
