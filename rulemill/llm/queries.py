@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulemill.llm import byte_bpe, chat_collapse, decontaminate, near_dedup, quality, sharding, toxicity, url_filter, warc
+from rulemill.llm import byte_bpe, chat_collapse, decontaminate, near_dedup, quality, sanitize, sharding, toxicity, url_filter, warc
 from rulemill.llm.common import documents
 
 #: The rules of the url contract.
@@ -72,8 +72,12 @@ def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.filter_urls(pages, listed_urls(pages), URL_RULES)
 
 
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sanitize.find_personal_data(documents(spark, sf_dir))
+
+
 def op10_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_collapse.collapse_conversations(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_warc, op3_quality, op4_byte_bpe, op5_sharding, op6_decontaminate, op7_near_dedup, op8_url_filter, op10_chat)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_warc, op3_quality, op4_byte_bpe, op5_sharding, op6_decontaminate, op7_near_dedup, op8_url_filter, op9_personal_data, op10_chat)}
