@@ -24,16 +24,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SAMPLE = 2500
+SAMPLE = 1500
 BUCKETS, DIM, WINDOW = 1 << 19, 8, 16
 NGRAMS = (3, 4, 5)
-#: Windows of a training text that are considered; a longer text is thinned evenly to that many, scoring never is.
-TRAIN_WINDOWS = 64
+#: Windows of a clean and of a toxic training text that are considered; a longer text is thinned evenly to that many, scoring never is.
+TRAIN_WINDOWS = (12, 48)
+#: Training texts of each class whose whole scores set the calibration.
+CALIBRATE = 500
 #: Windows of a clean text that a round trains on, and texts that a subword must be in.
 CLEAN_WINDOWS, MIN_TEXTS = 4, 3
 #: Each step moves the entry of largest gradient by the rate of its block: embeddings, softmax, bias.
 ROUNDS, STEPS, RATES = 5, 40, (1.0, 0.01, 0.05)
-CACHE = 300_000
+CACHE = 200_000
 WORD = re.compile(r"\w+").findall
 
 
@@ -52,9 +54,13 @@ class Model:
     bias: float
 
     def score(self, text: str | None, cache: dict) -> float:
+        return float(_sigmoid(self.logit(text, cache)))
+
+    def logit(self, text: str | None, cache: dict) -> float:
+        """Of the worst window; cache holds what is known of words."""
         words = WORD((text or "").lower())
         if not words:
-            return _sigmoid(self.bias)
+            return self.bias
         sums, counts = np.empty(len(words)), np.empty(len(words))
         for i, w in enumerate(words):
             if (known := cache.get(w)) is None:
@@ -65,7 +71,7 @@ class Model:
             sums[i], counts[i] = known
         at = window_starts(len(words))
         means = np.add.reduceat(sums, at) / np.add.reduceat(counts, at)
-        return _sigmoid(float(means.max()) + self.bias)
+        return float(means.max()) + self.bias
 
 
 def window_starts(n_words: int) -> np.ndarray:
@@ -86,24 +92,27 @@ def train(texts: list[str], labels: list[int], share: float | None = None, seed:
     prior = float(y.mean()) if len(y) else 0.0
     if not 0 < prior < 1:
         return Model(np.zeros(BUCKETS, np.float32), float(np.log((prior + 1e-3) / (1 - prior + 1e-3))))
-    vocabulary: dict[str, list[int]] = {}
+    packed: dict[str, bytes] = {}
     windows, owner = [], []
     frequency = np.zeros(BUCKETS, np.int32)
     for d, text in enumerate(texts):
         words = WORD((text or "").lower())
+        if len(packed) > CACHE:
+            packed.clear()
+        ids = [packed.get(w) or packed.setdefault(w, np.asarray(subwords(w), np.int32).tobytes()) for w in words]
         at = [*window_starts(len(words)), len(words)]
-        parts = [words[a:b] for a, b in zip(at, at[1:], strict=False)]
-        for part in parts[:: -(-len(parts) // TRAIN_WINDOWS)]:
-            ids = [b for w in part for b in (vocabulary.get(w) or vocabulary.setdefault(w, subwords(w)))]
-            windows.append(np.asarray(ids, np.int32))
-            owner.append(d)
-        frequency[list({b for w in set(words) for b in vocabulary.get(w, ())})] += 1
+        step = -(-(len(at) - 1) // TRAIN_WINDOWS[labels[d] > 0])
+        windows += [np.frombuffer(b"".join(ids[a:b]), np.int32) for a, b in list(zip(at, at[1:], strict=False))[::step]]
+        owner += [d] * (len(windows) - len(owner))
+        frequency[np.unique(np.frombuffer(b"".join(ids), np.int32))] += 1
+    packed.clear()
     learned = frequency >= MIN_TEXTS
     sizes = np.array([len(w) for w in windows])
     windows = [w[learned[w]] for w in windows]  # the others count in the average only
     used = np.array([len(w) for w in windows])
     flat, owner = np.concatenate(windows), np.array(owner)
     starts = np.concatenate([[0], np.cumsum(used)[:-1]])
+    del windows
     rng = np.random.default_rng(seed)
     table = (rng.normal(0, 0.1, (BUCKETS, DIM)) * learned[:, None]).astype(np.float32)
     top = rng.normal(0, 0.5, (DIM, 2)).astype(np.float32)
@@ -111,37 +120,51 @@ def train(texts: list[str], labels: list[int], share: float | None = None, seed:
     speed = [np.zeros_like(table), np.zeros_like(top), np.zeros_like(bias)]
     sign = np.array([-1.0, 1.0])
 
-    def scores() -> np.ndarray:
-        raw = np.append((table @ (top @ sign)).astype(float)[flat], 0)
-        sums = np.where(used > 0, np.add.reduceat(raw, np.minimum(starts, len(flat))), 0)
-        return sums / np.maximum(sizes, 1)
-
     for turn in range(ROUNDS):
-        chosen = np.arange(len(windows))
+        chosen = np.flatnonzero(used > 0)
         if turn:  # the worst window of a toxic text, the worst few of a clean one
-            order = np.lexsort((-scores(), owner))
+            order = chosen[np.lexsort((-_sums(table @ (top @ sign), flat, used[chosen]) / sizes[chosen], owner[chosen]))]
             rank = np.arange(len(order)) - np.searchsorted(owner[order], owner[order])
-            chosen = order[rank < np.where(y[owner[order]] > 0, 1, CLEAN_WINDOWS)]
-        chosen = chosen[used[chosen] > 0]
+            chosen = np.sort(order[rank < np.where(y[owner[order]] > 0, 1, CLEAN_WINDOWS)])
         if not len(chosen):
             break
-        idx, n = np.concatenate([windows[i] for i in chosen]), used[chosen]
-        at, weight, want = np.concatenate([[0], np.cumsum(n)[:-1]]), np.repeat(1 / sizes[chosen], n), y[owner[chosen]]
+        idx = flat if not turn else np.concatenate([flat[starts[i] : starts[i] + used[i]] for i in chosen])
+        n, want = used[chosen], y[owner[chosen]]
         importance = np.where(want > 0, 0.5 / max(want.sum(), 1), 0.5 / max((1 - want).sum(), 1))
         for _ in range(STEPS if turn else STEPS // 2):
-            pull_of = table @ (top @ sign)
-            p = _sigmoid(np.add.reduceat(pull_of[idx] * weight, at) + bias @ sign)
+            p = _sigmoid(_sums(table @ (top @ sign), idx, n) / sizes[chosen] + bias @ sign)
             delta = (p - want) * importance
-            pull = np.bincount(idx, weights=weight * np.repeat(delta, n), minlength=BUCKETS)
+            pull = np.zeros(BUCKETS)
+            for i, j, part in _blocks(n):
+                pull += np.bincount(idx[part], weights=np.repeat((delta / sizes[chosen])[i:j], n[i:j]), minlength=BUCKETS)
             grads = np.outer(pull, top @ sign), np.outer(table.T @ pull, sign), sign * delta.sum()
             for value, v, grad, rate in zip((table, top, bias), speed, grads, RATES, strict=True):
                 v *= 0.8
                 v -= rate / (np.abs(grad).max() + 1e-12) * grad
                 value += v
-    worst = np.full(len(y), -np.inf)
-    np.maximum.at(worst, owner, scores())
-    slope, shift = _calibrate(worst, y, share or prior)
-    return Model((slope * (table @ (top @ sign))).astype(np.float32), shift)
+    model, cache = Model((table @ (top @ sign)).astype(np.float32), 0.0), {}
+    picked = np.concatenate([np.flatnonzero(y == c)[:CALIBRATE] for c in (0, 1)])
+    slope, shift = _calibrate(np.array([model.logit(texts[i], cache) for i in picked]), y[picked], share or prior)
+    return Model(model.logits * np.float32(slope), shift)
+
+
+def _blocks(n: np.ndarray, size: int = 1 << 20) -> Iterator[tuple[int, int, slice]]:
+    """Runs of windows (from, to, their entries) of about `size` entries, to bound temporary arrays."""
+    ends = np.cumsum(n)
+    i = 0
+    while i < len(n):
+        before = ends[i - 1] if i else 0
+        j = max(i + 1, int(np.searchsorted(ends, before + size)))
+        yield i, j, slice(before, ends[j - 1])
+        i = j
+
+
+def _sums(of: np.ndarray, idx: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Sum of `of` over the entries of each window; idx holds them window by window, n of each."""
+    out = np.empty(len(n))
+    for i, j, part in _blocks(n):
+        out[i:j] = np.add.reduceat(of[idx[part]], np.concatenate([[0], np.cumsum(n[i : j - 1])]).astype(int))
+    return out
 
 
 def _calibrate(x: np.ndarray, y: np.ndarray, share: float) -> tuple[float, float]:
