@@ -15,18 +15,20 @@ def connected(links: DataFrame) -> DataFrame:
     to the shared folder; a few suffice, since each shortens paths by a constant factor.
     """
     edges = materialise(_down(links), "links")
-    mark = None
-    while True:
+    while not _settled(edges):
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = _down(both.where("v > u").join(least, "u").select(F.col("v").alias("a"), F.col("m").alias("b")))
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.explode(F.array(F.struct(F.col("v").alias("a"), F.col("m").alias("b")), F.struct(F.col("u").alias("a"), F.col("m").alias("b")))).alias("e"))
         edges = materialise(_down(small.select("e.a", "e.b")), "links")
-        now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if now == mark:
-            return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        mark = now
+    return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
+
+
+def _settled(edges: DataFrame) -> bool:
+    """Every node has one edge, and it leads to a node without any: stars."""
+    once = edges.groupBy("u").agg(F.count("*").alias("n")).where("n > 1").isEmpty()
+    return once and edges.join(edges.select(F.col("v").alias("u")).distinct(), "u", "left_semi").isEmpty()
 
 
 def _down(links: DataFrame) -> DataFrame:

@@ -38,7 +38,7 @@ BANDS, ROWS = 40, 6
 SPACE_BITS = 20
 #: Linked from 80 shared of 100 united shingles on.
 SHARED, UNITED = 80, 100
-PIVOTS = 4
+PIVOTS = 3
 SEED = 20_011
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 #: Odd multipliers of the mixing steps.
@@ -148,21 +148,24 @@ def _pairs(rows: DataFrame) -> DataFrame:
     return rows.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def class_links(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """Links (a, b) that connect all classes (id, n_shingles, bands) that belong together."""
+def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
+    """(node, root) of the classes (id, n_shingles, bands) that belong together; root is the smallest id."""
     keys = classes.select("id", F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
     shared = keys.groupBy("key").agg(F.count("*").alias("members"), F.min(F.struct("id", "n")).alias("lead")).where("members > 1")
-    members = materialise(keys.join(shared, "key").select("key", "id", "n", "lead"), "buckets")
+    members = materialise(keys.join(shared, "key").select("key", "id", "n", "lead", "members"), "buckets")
     sets = materialise(full_sets(docs, members.select("id").distinct()), "sets")
     lead = _fit("n", "lead.n") & (F.col("id") != F.col("lead.id"))
     tested = materialise(compare(_pairs(members.where(lead).select(F.col("id").alias("a"), F.col("lead.id").alias("b"))), sets), "compared")
     linked = F.col("shared") * UNITED >= F.col("united") * SHARED
     first, links = tested, tested.where(linked).select("a", "b")
+    roots = connected(links)
+    larger = members.where("members > 2").drop("members")  # in smaller ones all is compared
     for turn in range(PIVOTS + 1):
-        roots = connected(links)
-        placed = members.join(roots, members["id"] == roots["node"], "left").select("key", "id", "n", "lead", F.coalesce("root", "id").alias("root"))
+        placed = larger.join(roots, larger["id"] == roots["node"], "left").select("key", "id", "n", "lead", F.coalesce("root", "id").alias("root"))
         mixed = placed.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.min(F.struct(F.xxhash64("id", F.lit(turn)).alias("h"), "id", "n", "root")).alias("pivot")).where("r1 < r2")
         open_ = materialise(placed.join(mixed.select("key", "pivot"), "key"), "open-buckets")
+        if open_.isEmpty():
+            break
         if turn < PIVOTS:
             pairs = open_.where(_fit("n", "pivot.n") & (F.col("root") != F.col("pivot.root"))).select(F.col("id").alias("a"), F.col("pivot.id").alias("b"))
         else:  # whatever is left across components
@@ -173,14 +176,14 @@ def class_links(docs: DataFrame, classes: DataFrame) -> DataFrame:
             far = F.coalesce(F.abs(F.col("j") - F.col("j2")) > 1 - SHARED / UNITED + 1e-9, F.lit(False))
             pairs = rest.join(other, "key").where((F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & _fit("n", "n2") & ~far).select(F.col("id").alias("a"), F.col("id2").alias("b"))
         pairs = materialise(_pairs(pairs).join(tested.select("a", "b"), ["a", "b"], "left_anti"), "pairs")
-        if pairs.isEmpty() and turn == PIVOTS:
-            break
-        if pairs.isEmpty():
-            continue
-        found = materialise(compare(pairs, sets), "compared")
-        tested = tested.unionByName(found)
-        links = links.unionByName(found.where(linked).select("a", "b"))
-    return links
+        if not pairs.isEmpty():
+            found = materialise(compare(pairs, sets), "compared")
+            tested = tested.unionByName(found)
+            more = found.where(linked).select("a", "b")
+            if not more.isEmpty():
+                links = links.unionByName(more)
+                roots = connected(links)
+    return roots
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -188,7 +191,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     base = materialise(signatures(docs), "signatures")
     classes = base.where("digest is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.any_value("n_shingles").alias("n_shingles"), F.any_value("bands").alias("bands"))
     classes = materialise(classes, "classes")
-    roots = connected(class_links(docs, classes))
+    roots = class_roots(docs, classes)
     classes = classes.join(roots, classes["id"] == roots["node"], "left").select("digest", F.coalesce("root", "id").alias("root"))
     rows = base.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left")
     component = F.coalesce("root", "doc_id")
