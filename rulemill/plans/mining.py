@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,15 +22,22 @@ def frequent_items(baskets: Baskets, cfg: MiningConfig) -> DataFrame:
     return baskets.df.groupBy("item").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= cfg.least_count(baskets.n_tx))
 
 
+def _by_code(pairs: DataFrame, codes: DataFrame) -> DataFrame:
+    for c in cols(2):
+        names = F.broadcast(codes.select(F.col("item").alias(c), F.col("i").alias(f"code_{c}")))
+        pairs = pairs.join(names, c).drop(c).withColumnRenamed(f"code_{c}", c)
+    return pairs
+
+
 def counter_of(strategy: str | Counter) -> Counter:
     return COUNTERS[strategy]() if isinstance(strategy, str) else strategy
 
 
-def mine(baskets: Baskets, cfg: MiningConfig, strategy: str | Counter = "tidlist", prefilter: bool = True) -> MiningResult:
+def mine(baskets: Baskets, cfg: MiningConfig, strategy: str | Counter = "tidlist", prefilter: bool = True, pair_filter: Callable[[DataFrame], DataFrame] | None = None) -> MiningResult:
     """All frequent itemsets, by one counter or by one that chooses for each pass (`adaptive`).
 
     Baskets are encoded and restricted to frequent items once and written to the shared folder; each level is written too, so a lost
-    executor costs one pass at most. prefilter=False leaves infrequent items in (they get codes as well), for comparison.
+    executor costs one pass at most. prefilter=False leaves infrequent items in (they get codes as well), for comparison. pair_filter takes the frequent pairs by name and returns those that may stay.
     """
     if strategy == "adaptive":
         from rulemill.plans.adaptive import Adaptive
@@ -67,6 +75,8 @@ def mine(baskets: Baskets, cfg: MiningConfig, strategy: str | Counter = "tidlist
         if shortcut and not prefilter:
             single = previous.select("i1")
             counted = counted.join(F.broadcast(single), "i1", "left_semi").join(F.broadcast(single.withColumnRenamed("i1", "i2")), "i2", "left_semi")
+        if k == 2 and pair_filter:
+            counted = _by_code(pair_filter(decode(counted, codes, 2)), codes)
         level = materialise(counted.select(*cols(k), "cnt"), "level")
         n = level.count()
         result.passes.append(PassStats(k, n_candidates, n, generated - began, time.perf_counter() - generated, getattr(counter, "last", counter.name)))
