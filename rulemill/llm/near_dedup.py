@@ -5,10 +5,10 @@ k-th coordinate is the minimum of a second permutation shifted circularly by k.
 a shift is a slice of one table.
 
 Texts with equal shingle sets become one class first, so exact copies never meet in a bucket. Classes that share a band are candidates.
-Within a bucket no two members are paired blindly: each is compared with the bucket's smallest member, the links found are
+Within a bucket no two members are paired blindly: each is compared with the bucket's leader, the member that shares most buckets with most others; the links found are
 joined into components, and buckets whose members are all in one component are done. The others are compared with further
 pivots, members of other components only; what then remains across components is compared pairwise, except where the triangle
-inequality of the Jaccard distance rules a link out (both distances to the first pivot are known and differ by over 0.2). So a
+inequality of the Jaccard distance rules a link out (both distances to the leader are known and differ by over 0.2). So a
 large group of near copies costs a number of comparisons proportional to its size, and no candidate is dropped.
 
 Shingles are compared as 64-bit hashes of full sets. With 40 bands of 6 a pair of similarity 0.8 is missed with a chance of
@@ -38,7 +38,7 @@ BANDS, ROWS = 40, 6
 SPACE_BITS = 20
 #: Linked from 80 shared of 100 united shingles on.
 SHARED, UNITED = 80, 100
-PIVOTS = 3
+PIVOTS = 2
 SEED = 20_011
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 #: Odd multipliers of the mixing steps.
@@ -151,17 +151,21 @@ def _pairs(rows: DataFrame) -> DataFrame:
 def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
     """(node, root) of the classes (id, n_shingles, bands) that belong together; root is the smallest id."""
     keys = classes.select("id", F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
-    shared = keys.groupBy("key").agg(F.count("*").alias("members"), F.min(F.struct("id", "n")).alias("lead")).where("members > 1")
-    members = materialise(keys.join(shared, "key").select("key", "id", "n", "lead", "members"), "buckets")
+    shared = keys.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
+    members = materialise(keys.join(shared, "key").select("key", "id", "n", "members"), "buckets")
+    # the centre of a group shares the most buckets with the most others: it leads
+    centre = members.groupBy("id").agg(F.sum("members").alias("shares"))
+    leads = members.join(centre, "id").groupBy("key").agg(F.max(F.struct("shares", "id", "n")).alias("lead"))
+    members = materialise(members.join(leads, "key").select("key", "id", "n", F.col("lead.id").alias("lead_id"), F.col("lead.n").alias("lead_n"), "members"), "buckets")
     sets = materialise(full_sets(docs, members.select("id").distinct()), "sets")
-    lead = _fit("n", "lead.n") & (F.col("id") != F.col("lead.id"))
-    tested = materialise(compare(_pairs(members.where(lead).select(F.col("id").alias("a"), F.col("lead.id").alias("b"))), sets), "compared")
+    lead = _fit("n", "lead_n") & (F.col("id") != F.col("lead_id"))
+    tested = materialise(compare(_pairs(members.where(lead).select(F.col("id").alias("a"), F.col("lead_id").alias("b"))), sets), "compared")
     linked = F.col("shared") * UNITED >= F.col("united") * SHARED
     first, links = tested, tested.where(linked).select("a", "b")
     roots = connected(links)
     larger = members.where("members > 2").drop("members")  # in smaller ones all is compared
     for turn in range(PIVOTS + 1):
-        placed = larger.join(roots, larger["id"] == roots["node"], "left").select("key", "id", "n", "lead", F.coalesce("root", "id").alias("root"))
+        placed = larger.join(roots, larger["id"] == roots["node"], "left").select("key", "id", "n", "lead_id", F.coalesce("root", "id").alias("root"))
         mixed = placed.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.min(F.struct(F.xxhash64("id", F.lit(turn)).alias("h"), "id", "n", "root")).alias("pivot")).where("r1 < r2")
         open_ = materialise(placed.join(mixed.select("key", "pivot"), "key"), "open-buckets")
         if open_.isEmpty():
@@ -170,8 +174,8 @@ def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
             pairs = open_.where(_fit("n", "pivot.n") & (F.col("root") != F.col("pivot.root"))).select(F.col("id").alias("a"), F.col("pivot.id").alias("b"))
         else:  # whatever is left across components
             known = first.select("a", "b", (F.col("shared") / F.col("united")).alias("j"))
-            rest = open_.withColumns({"a": F.least("id", "lead.id"), "b": F.greatest("id", "lead.id")}).join(known, ["a", "b"], "left")
-            rest = rest.select("key", "id", "n", "root", F.when(F.col("id") == F.col("lead.id"), 1.0).otherwise(F.col("j")).alias("j"))
+            rest = open_.withColumns({"a": F.least("id", "lead_id"), "b": F.greatest("id", "lead_id")}).join(known, ["a", "b"], "left")
+            rest = rest.select("key", "id", "n", "root", F.when(F.col("id") == F.col("lead_id"), 1.0).otherwise(F.col("j")).alias("j"))
             other = rest.select("key", *(F.col(c).alias(f"{c}2") for c in ("id", "n", "root", "j")))
             far = F.coalesce(F.abs(F.col("j") - F.col("j2")) > 1 - SHARED / UNITED + 1e-9, F.lit(False))
             pairs = rest.join(other, "key").where((F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & _fit("n", "n2") & ~far).select(F.col("id").alias("a"), F.col("id2").alias("b"))
