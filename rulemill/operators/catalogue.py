@@ -9,6 +9,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType
 
 from rulemill.functions import primitives
 from rulemill.functions.primitives import register
@@ -273,12 +274,12 @@ def _(s, d):
     return table(s, d, "part").select("p_partkey", F.udf(lambda x: len(x), "bigint", useArrow=True)("p_name").alias("n"))
 
 
-@F.pandas_udf("bigint")
+@F.pandas_udf(LongType())
 def _lengths(x: pd.Series) -> pd.Series:
     return x.str.len()
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def _mean(x: pd.Series) -> float:
     return float(x.mean())
 
