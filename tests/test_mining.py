@@ -96,9 +96,9 @@ def test_padded_form(spark):
 
 
 def test_rules_agree_and_keep_ties(spark):
-    rows, cfg = random_rows(8), MiningConfig("0.2", "0.75")
+    rows, cfg = random_rows(8), MiningConfig("0.2", "0.5")
     sets = brute(rows, cfg.least_count(40))
-    want = {(a, tuple(x for x in s if x not in a)) for s, c in sets.items() for k in range(1, len(s)) for a in combinations(s, k) if 4 * c >= 3 * sets[a]}
+    want = {(a, tuple(x for x in s if x not in a)) for s, c in sets.items() for k in range(1, len(s)) for a in combinations(s, k) if 2 * c >= sets[a]}
     itemsets = mine(Baskets.of(frame(spark, rows)), cfg).itemsets()
     for how in (rules_by_subsets, rules_by_consequent):
         assert {(tuple(r["antecedent"]), tuple(r["consequent"])) for r in how(itemsets, cfg).collect()} == want
