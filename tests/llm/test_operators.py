@@ -146,7 +146,7 @@ def test_revealing_terms_go(spark):
 
 def test_shards_obey_their_law(spark):
     rng = np.random.default_rng(1)
-    texts = ["hot text " * 40] * 700 + ["word " * int(n) for n in rng.integers(1, 60, 1400)]
+    texts = ["hot text " * 40] * 700 + [f"{'word ' * int(n)}{j}" for j, n in enumerate(rng.integers(1, 60, 700))] * 2
     rows = sharding.assign_shards(docs(spark, texts)).toPandas()
     assert len(rows) == len(texts) and set(rows["law"]) == {"bytes"} and rows["shard"].between(0, 39).all()
     sizes = rows.groupby("shard")["size"].sum()
