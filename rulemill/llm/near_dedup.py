@@ -6,10 +6,9 @@ a shift is a slice of one table.
 
 Texts with equal shingle sets become one class first, so exact copies never meet in a bucket. Classes that share a band are candidates.
 Within a bucket no two members are paired blindly: each is compared with the bucket's leader, the member that shares most buckets with most others; the links found are
-joined into components, and buckets whose members are all in one component are done. The others are compared with further
-pivots, members of other components only; what then remains across components is compared pairwise, except where the triangle
-inequality of the Jaccard distance rules a link out (both distances to the leader are known and differ by over 0.2). So a
-large group of near copies costs a number of comparisons proportional to its size, and no candidate is dropped.
+joined into components, and buckets whose members are all in one component are done. The others are compared with a further
+pivot, members of other components only; what then remains across components is paired by exact prefix filtering on the rarest shingles. So a
+large group of near copies, or of texts that share one passage, does not cost the square of its size, and no candidate is dropped.
 
 Shingles are compared as 64-bit hashes of full sets. With 40 bands of 6 a pair of similarity 0.8 is missed with a chance of
 5e-6, one of 0.85 with 1e-8.
@@ -38,7 +37,7 @@ BANDS, ROWS = 40, 6
 SPACE_BITS = 20
 #: Linked from 80 shared of 100 united shingles on.
 SHARED, UNITED = 80, 100
-PIVOTS = 2
+PIVOTS = 1
 SEED = 20_011
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 #: Odd multipliers of the mixing steps.
@@ -148,6 +147,31 @@ def _pairs(rows: DataFrame) -> DataFrame:
     return rows.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
+def prefix_pairs(rows: DataFrame, sets: DataFrame) -> DataFrame:
+    """Pairs (a, b) of rows (id, n, root) of different roots that can have a similarity of 0.8: exact prefix and position filtering.
+
+    With shingles ordered from the rarest, two such sets share one of the first n - ceil(0.8 n) + 1 of either. Texts that have only a
+    common passage in common do not: its shingles are frequent and come last. Where the first shingle that two sets share stands at places i
+    and j, they can share no more than 1 + min(n - i, m - j), which must reach the overlap that the similarity asks for.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = [np.frombuffer(v.as_buffer(), np.int64) for v in batch.column("shingles")]
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(lists, pa.list_(pa.int64()))], ["id", "s"])
+
+    ids = rows.select("id")
+    whole = sets.join(ids, "id", "left_semi").mapInArrow(run, "id bigint, s array<bigint>").select("id", F.explode("s").alias("s"))
+    whole = materialise(whole, "open-shingles")
+    counted = whole.join(whole.groupBy("s").agg(F.count("*").alias("c")), "s")
+    first = F.col("n") - F.ceil(F.col("n") * SHARED / UNITED) + 1
+    ordered = counted.groupBy("id").agg(F.sort_array(F.collect_list(F.struct("c", "s"))).alias("o")).join(rows, "id")
+    prefix = materialise(ordered.select("id", "n", "root", F.posexplode(F.slice("o.s", F.lit(1), first.cast("int"))).alias("i", "s")), "prefixes")
+    other = prefix.select("s", *(F.col(c).alias(f"{c}2") for c in ("id", "n", "root", "i")))
+    enough = F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) * (UNITED + SHARED) >= (F.col("n") + F.col("n2")) * SHARED  # places count from 0
+    return prefix.join(other, "s").where((F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & enough).select(F.col("id").alias("a"), F.col("id2").alias("b"))
+
+
 def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
     """(node, root) of the classes (id, n_shingles, bands) that belong together; root is the smallest id."""
     keys = classes.select("id", F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
@@ -161,11 +185,11 @@ def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
     lead = _fit("n", "lead_n") & (F.col("id") != F.col("lead_id"))
     tested = materialise(compare(_pairs(members.where(lead).select(F.col("id").alias("a"), F.col("lead_id").alias("b"))), sets), "compared")
     linked = F.col("shared") * UNITED >= F.col("united") * SHARED
-    first, links = tested, tested.where(linked).select("a", "b")
+    links = tested.where(linked).select("a", "b")
     roots = connected(links)
     larger = members.where("members > 2").drop("members")  # in smaller ones all is compared
     for turn in range(PIVOTS + 1):
-        placed = larger.join(roots, larger["id"] == roots["node"], "left").select("key", "id", "n", "lead_id", F.coalesce("root", "id").alias("root"))
+        placed = larger.join(roots, larger["id"] == roots["node"], "left").select("key", "id", "n", F.coalesce("root", "id").alias("root"))
         mixed = placed.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.min(F.struct(F.xxhash64("id", F.lit(turn)).alias("h"), "id", "n", "root")).alias("pivot")).where("r1 < r2")
         open_ = materialise(placed.join(mixed.select("key", "pivot"), "key"), "open-buckets")
         if open_.isEmpty():
@@ -173,12 +197,7 @@ def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
         if turn < PIVOTS:
             pairs = open_.where(_fit("n", "pivot.n") & (F.col("root") != F.col("pivot.root"))).select(F.col("id").alias("a"), F.col("pivot.id").alias("b"))
         else:  # whatever is left across components
-            known = first.select("a", "b", (F.col("shared") / F.col("united")).alias("j"))
-            rest = open_.withColumns({"a": F.least("id", "lead_id"), "b": F.greatest("id", "lead_id")}).join(known, ["a", "b"], "left")
-            rest = rest.select("key", "id", "n", "root", F.when(F.col("id") == F.col("lead_id"), 1.0).otherwise(F.col("j")).alias("j"))
-            other = rest.select("key", *(F.col(c).alias(f"{c}2") for c in ("id", "n", "root", "j")))
-            far = F.coalesce(F.abs(F.col("j") - F.col("j2")) > 1 - SHARED / UNITED + 1e-9, F.lit(False))
-            pairs = rest.join(other, "key").where((F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & _fit("n", "n2") & ~far).select(F.col("id").alias("a"), F.col("id2").alias("b"))
+            pairs = prefix_pairs(open_.select("id", "n", "root").distinct(), sets)
         pairs = materialise(_pairs(pairs).join(tested.select("a", "b"), ["a", "b"], "left_anti"), "pairs")
         if not pairs.isEmpty():
             found = materialise(compare(pairs, sets), "compared")
