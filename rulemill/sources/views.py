@@ -8,6 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: dochead_word reads the start of a text only, as its SQL says; doc_word has the same queries over whole texts.
 WORDS_OF_HEAD = 12
 
 
