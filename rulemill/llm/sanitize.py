@@ -7,7 +7,7 @@ distinct CONTEXT characters on either side of its spans, and for a term t near a
 
     PMI(t; e) = log(joint * blocks / (count(t) * contexts(e))),   IC(e) = log(blocks / contexts(e))
 
-where count(t) is over the whole corpus and `blocks` is the corpus measured in contexts. PMI / IC is the disclosed share of what there
+where count(t) is over the distinct texts of the corpus and `blocks` is their length in contexts, so that copies change nothing. PMI / IC is the disclosed share of what there
 is to know of the entity: from REMOVE on a term is removed, from GENERALISE on it is replaced by its class. Estimates need at
 least SUPPORT distinct contexts, so that a single sentence (and its copies) proves nothing.
 
@@ -78,8 +78,8 @@ def joined(spans: str) -> str:
 
 
 def with_spans(docs: DataFrame, carry: list[Column | str]) -> DataFrame:
-    """`carry`, k (hash of doc_id and text), spans, contexts (of each span: entity and the text around it) and n_terms of each row."""
-    rows = docs.select(*carry, F.xxhash64("doc_id", "text").alias("k"), F.coalesce("text", F.lit("")).alias("t"))
+    """`carry`, k (hash of doc_id and text), h (hash of text), spans, contexts (of each span: entity and the text around it) and n_terms of each row."""
+    rows = docs.select(*carry, F.xxhash64("doc_id", "text").alias("k"), F.xxhash64("text").alias("h"), F.coalesce("text", F.lit("")).alias("t"))
     rows = rows.withColumn("spans", base_spans())
     around = (
         f"transform(spans, x -> named_struct('entity', concat(x.kind, ' ', if(x.kind = 'email', lower(x.v), {_digits('x.v')})), "
@@ -99,9 +99,10 @@ def revealing_terms(rows: DataFrame, docs: DataFrame) -> DataFrame:
     pairs = materialise(joint.where(f"joint >= {SUPPORT}").join(known, "entity"), "term-pairs")
     if pairs.isEmpty():
         return pairs.select("term", F.lit("").alias("action"))
-    total = rows.agg(F.sum("n_terms")).first()[0]
+    total = rows.groupBy("h").agg(F.max("n_terms").alias("n_terms")).agg(F.sum("n_terms")).first()[0]
     wanted = pairs.select("term").distinct()
-    counts = docs.select(F.explode(F.split(F.lower("text"), WORD)).alias("term")).join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("total"))
+    texts = docs.select("text").dropDuplicates()
+    counts = texts.select(F.explode(F.split(F.lower("text"), WORD)).alias("term")).join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("total"))
     blocks = max(2.0, total / (2 * CONTEXT / 6))
     share = F.log(F.col("joint") * blocks / (F.greatest("total", "joint") * F.col("contexts"))) / F.greatest(F.log(F.lit(blocks) / F.col("contexts")), F.lit(log(2.0)))
     scored = pairs.join(counts, "term").groupBy("term").agg(F.max(share).alias("disclosure")).where(F.col("disclosure") >= GENERALISE)

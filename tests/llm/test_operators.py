@@ -144,6 +144,18 @@ def test_revealing_terms_go(spark):
     assert rows[0] == filler[0] and rows[20] == other[9]
 
 
+def flagged(spark, texts):
+    rows = sanitize.with_spans(docs(spark, texts), ["doc_id"])
+    return {(r["term"], r["action"]) for r in sanitize.revealing_terms(rows, docs(spark, texts)).collect()}
+
+
+def test_copies_leave_the_revealing_terms_unchanged(spark):
+    secret = [f"number {i} of many: the zanzibarite writes from zan@example.com about thing{i} every week" for i in range(4)]
+    other = [f"{'plain words about nothing at all ' * 20} {i} the week" for i in range(60)]
+    once = flagged(spark, secret + other)
+    assert ("zanzibarite", "removed") in once and flagged(spark, secret * 20 + other) == flagged(spark, (secret + other) * 3) == once
+
+
 def test_shards_obey_their_law(spark):
     rng = np.random.default_rng(1)
     texts = ["hot text " * 40] * 700 + [f"{'word ' * int(n)}{j}" for j, n in enumerate(rng.integers(1, 60, 700))] * 2
