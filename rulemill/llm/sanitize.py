@@ -8,8 +8,9 @@ distinct CONTEXT characters on either side of its spans, and for a term t near a
     PMI(t; e) = log(joint * blocks / (count(t) * contexts(e))),   IC(e) = log(blocks / contexts(e))
 
 where count(t) is over the distinct texts of the corpus and `blocks` is their length in contexts, so that copies change nothing. PMI / IC is the disclosed share of what there
-is to know of the entity: from REMOVE on a term is removed, from GENERALISE on it is replaced by its class. Estimates need at
-least SUPPORT distinct contexts, so that a single sentence (and its copies) proves nothing.
+is to know of the entity: from REMOVE on a term is removed, from GENERALISE on it is replaced by its class. An entity's own
+estimates need at least SUPPORT distinct contexts. Entities below that are pooled by kind: e is then any such entity of the kind, and
+PRIOR occurrences at the kind's average rate are added to each term's counts, so that a single sentence (and its copies) proves little.
 
 Defined results: a null text is an empty one and has no spans; overlapping term spans give way to base spans; repeated rows each get a row;
 an empty table gives no rows; extra columns are ignored by find_personal_data and carried by sanitise. The control characters U+0001 and
@@ -33,7 +34,7 @@ PATTERNS = {
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
 }
 NEAR = {"email": "contains(t, '@')", "ip": r"t RLIKE '[0-9]\\.[0-9]'", "card": "t RLIKE '[0-9][ -]?[0-9][ -]?[0-9][ -]?[0-9][ -]?[0-9][ -]?[0-9]'", "phone": "contains(t, '+')"}
-CONTEXT, SUPPORT = 80, 3
+CONTEXT, SUPPORT, PRIOR = 80, 3, 4
 REMOVE, GENERALISE = 0.9, 0.75
 WORD = r"[^\p{L}]+"
 SPAN = "array<struct<kind:string,s:int,e:int,v:string>>"
@@ -93,10 +94,14 @@ def revealing_terms(rows: DataFrame, docs: DataFrame) -> DataFrame:
     """(term, action) of the terms whose disclosure of some entity passes a threshold."""
     contexts = rows.select(F.explode("contexts").alias("c")).select("c.entity", "c.around", F.xxhash64("c.around").alias("h")).dropDuplicates(["entity", "h"])
     known = contexts.groupBy("entity").agg(F.count("*").alias("contexts")).where(f"contexts >= {SUPPORT}")
+    rare = contexts.join(known.select("entity"), "entity", "left_anti").withColumn("entity", F.substring_index("entity", " ", 1)).dropDuplicates(["entity", "h"])
+    pools = rare.groupBy("entity").agg(F.count("*").alias("contexts")).withColumn("prior", F.lit(PRIOR))
+    contexts = contexts.join(known.select("entity"), "entity", "left_semi").unionByName(rare)
+    known = known.withColumn("prior", F.lit(0)).unionByName(pools)
     # the first and last piece may be cut words
     terms = F.array_distinct(F.filter(F.split(F.lower("around"), WORD), lambda x: F.char_length(x) >= 3))
-    joint = contexts.join(known.select("entity"), "entity", "left_semi").select("entity", F.explode(terms).alias("term")).groupBy("entity", "term").agg(F.count("*").alias("joint"))
-    pairs = materialise(joint.where(f"joint >= {SUPPORT}").join(known, "entity"), "term-pairs")
+    joint = contexts.select("entity", F.explode(terms).alias("term")).groupBy("entity", "term").agg(F.count("*").alias("joint"))
+    pairs = materialise(joint.join(known, "entity").where(f"prior > 0 OR joint >= {SUPPORT}"), "term-pairs")
     if pairs.isEmpty():
         return pairs.select("term", F.lit("").alias("action"))
     total = rows.groupBy("h").agg(F.max("n_terms").alias("n_terms")).agg(F.sum("n_terms")).first()[0]
@@ -104,7 +109,8 @@ def revealing_terms(rows: DataFrame, docs: DataFrame) -> DataFrame:
     texts = docs.select("text").dropDuplicates()
     counts = texts.select(F.explode(F.split(F.lower("text"), WORD)).alias("term")).join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("total"))
     blocks = max(2.0, total / (2 * CONTEXT / 6))
-    share = F.log(F.col("joint") * blocks / (F.greatest("total", "joint") * F.col("contexts"))) / F.greatest(F.log(F.lit(blocks) / F.col("contexts")), F.lit(log(2.0)))
+    seen = F.col("joint") + F.col("prior") * F.col("contexts") / blocks
+    share = F.log(seen * blocks / ((F.greatest("total", "joint") + F.col("prior")) * F.col("contexts"))) / F.greatest(F.log(F.lit(blocks) / F.col("contexts")), F.lit(log(2.0)))
     scored = pairs.join(counts, "term").groupBy("term").agg(F.max(share).alias("disclosure")).where(F.col("disclosure") >= GENERALISE)
     return scored.select("term", F.when(F.col("disclosure") >= REMOVE, "removed").otherwise("generalised").alias("action"))
 

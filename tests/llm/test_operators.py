@@ -156,6 +156,13 @@ def test_copies_leave_the_revealing_terms_unchanged(spark):
     assert ("zanzibarite", "removed") in once and flagged(spark, secret * 20 + other) == flagged(spark, (secret + other) * 3) == once
 
 
+def test_terms_near_rarely_repeated_values_go(spark):
+    secret = [f"number {i} of many: the zanzibarite writes from zan{i}@example.com about thing{i} every week" for i in range(12)]
+    other = [f"{'plain words about nothing at all ' * 20} {i} of the many number, writes every week from" for i in range(300)]
+    terms = flagged(spark, secret + other)
+    assert ("zanzibarite", "removed") in terms and not {"number", "many", "writes", "week", "from", "the"} & {t for t, _ in terms}
+
+
 def test_shards_obey_their_law(spark):
     rng = np.random.default_rng(1)
     texts = ["hot text " * 40] * 700 + [f"{'word ' * int(n)}{j}" for j, n in enumerate(rng.integers(1, 60, 700))] * 2
