@@ -105,9 +105,8 @@ def revealing_terms(rows: DataFrame, docs: DataFrame) -> DataFrame:
     if pairs.isEmpty():
         return pairs.select("term", F.lit("").alias("action"))
     total = rows.groupBy("h").agg(F.max("n_terms").alias("n_terms")).agg(F.sum("n_terms")).first()[0]
-    wanted = pairs.select("term").distinct()
     texts = docs.select("text").dropDuplicates()
-    counts = texts.select(F.explode(F.split(F.lower("text"), WORD)).alias("term")).join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("total"))
+    counts = texts.select(F.explode(F.split(F.lower("text"), WORD)).alias("term")).groupBy("term").agg(F.count("*").alias("total"))
     blocks = max(2.0, total / (2 * CONTEXT / 6))
     seen = F.col("joint") + F.col("prior") * F.col("contexts") / blocks
     share = F.log(seen * blocks / ((F.greatest("total", "joint") + F.col("prior")) * F.col("contexts"))) / F.greatest(F.log(F.lit(blocks) / F.col("contexts")), F.lit(log(2.0)))
