@@ -37,11 +37,21 @@ CLEAN_WINDOWS, MIN_TEXTS = 4, 3
 ROUNDS, STEPS, RATES = 5, 40, (1.0, 0.01, 0.05)
 CACHE = 200_000
 WORD = re.compile(r"\w+").findall
+#: A run of characters longer than LONGEST is cut into pieces of that length, OVERLAP of it shared with the piece before; each counts as a word.
+LONGEST, OVERLAP = 64, 16
+
+
+def words_of(text: str | None) -> list[str]:
+    """Lower-case words of a text in order, long runs in pieces."""
+    found = WORD((text or "").lower())
+    if all(len(w) <= LONGEST for w in found):
+        return found
+    return [w[i : i + LONGEST] for w in found for i in range(0, max(1, len(w) - OVERLAP), LONGEST - OVERLAP)]
 
 
 def subwords(word: str) -> list[int]:
     """Buckets of a word: the whole and its character n-grams, with word ends marked."""
-    marked = f"<{word[:64]}>"
+    marked = f"<{word}>"
     grams = [marked, *(marked[i : i + n] for n in NGRAMS for i in range(len(marked) - n + 1))]
     return [zlib.crc32(g.encode()) & (BUCKETS - 1) for g in grams]
 
@@ -58,7 +68,7 @@ class Model:
 
     def logit(self, text: str | None, cache: dict) -> float:
         """Of the worst window; cache holds what is known of words."""
-        words = WORD((text or "").lower())
+        words = words_of(text)
         if not words:
             return self.bias
         sums, counts = np.empty(len(words)), np.empty(len(words))
@@ -96,7 +106,7 @@ def train(texts: list[str], labels: list[int], share: float | None = None, seed:
     windows, owner = [], []
     frequency = np.zeros(BUCKETS, np.int32)
     for d, text in enumerate(texts):
-        words = WORD((text or "").lower())
+        words = words_of(text)
         if len(packed) > CACHE:
             packed.clear()
         ids = [packed.get(w) or packed.setdefault(w, np.asarray(subwords(w), np.int32).tobytes()) for w in words]

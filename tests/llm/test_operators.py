@@ -234,3 +234,14 @@ def test_quality_keeps_clean_and_drops_junk(spark, sf):
     labels = spark.read.parquet(sf.replace("0.001", "0.01") + "/labels.parquet")
     got = {(r["quality"], r["kept"]): r["count"] for r in rows.where("NOT base_failed").join(labels, "doc_id").groupBy("quality", "kept").count().collect()}
     assert got.get((1, False), 0) == 0 and got[(0, False)] > 2 * got.get((0, True), 0)
+
+
+def test_toxicity_reads_long_runs_to_their_end():
+    assert toxicity.words_of("A " + "b" * 64) == ["a", "b" * 64]
+    run = "".join(chr(97 + i % 26) for i in range(1000))
+    pieces = toxicity.words_of(run)
+    assert all(len(p) <= 64 for p in pieces) and pieces[0] + "".join(p[16:] for p in pieces[1:]) == run
+    logits = np.zeros(toxicity.BUCKETS, np.float32)
+    logits[toxicity.subwords("moron")] = 5
+    model = toxicity.Model(logits, 0.0)
+    assert model.score("green" * 40 + "moron", {}) > model.score("green" * 40, {})
