@@ -109,6 +109,14 @@ same("join_left", "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT J
 same("join_right", "SELECT c_custkey, count(o_orderkey) AS n FROM orders RIGHT JOIN customer ON c_custkey = o_custkey GROUP BY c_custkey")
 same("join_full", "SELECT n_nationkey, s_suppkey FROM nation FULL JOIN supplier ON n_nationkey = s_suppkey")
 same("join_nullsafe", "SELECT count(*) AS n FROM (SELECT nullif(p_size, 1) AS x FROM part WHERE p_partkey < 50) a JOIN (SELECT nullif(p_size, 1) AS x FROM part WHERE p_partkey < 50) b ON a.x IS NOT DISTINCT FROM b.x")
+@add("join_nullsafe_whole", "SELECT count(*) AS n FROM (SELECT nullif(p_size, 1) AS x FROM part) a JOIN (SELECT nullif(p_size, 1) AS x FROM part) b ON a.x IS NOT DISTINCT FROM b.x")
+def _(s, d):
+    """All parts: rows of a value are counted first, so the join has a row for each value."""
+    a = table(s, d, "part").groupBy(F.expr("nullif(p_size, 1)").alias("x")).agg(F.count("*").alias("n"))
+    b = a.select(F.col("x").alias("y"), F.col("n").alias("m"))
+    return a.join(b, F.col("x").eqNullSafe(F.col("y"))).agg(F.coalesce(F.sum(F.col("n") * F.col("m")), F.lit(0)).alias("n"))
+
+
 same("join_star", "SELECT r_name, count(DISTINCT l_orderkey) AS n FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name")
 
 
