@@ -19,6 +19,8 @@ from pyspark.sql import functions as F
 
 from rulemill.llm.common import SPACE, materialise
 
+#: ASCII punctuation; a word of nothing else is bare.
+BARE = r"[\x21-\x2F\x3A-\x40\x5B-\x60\x7B-\x7E]"
 #: The window of the base limits, in words, and the limits.
 WINDOW, MIN_WORDS, MAX_REPEAT_PERCENT = 5, 10, 20
 ROUNDS = 12
@@ -66,6 +68,8 @@ def features(docs: DataFrame, carry: list[Column | str]) -> DataFrame:
         F.size(F.filter("w", lambda x: F.char_length(x) <= 3)).cast("bigint").alias("n_short_words"),
         (chars - F.char_length(F.regexp_replace(t, "[A-Z]", ""))).cast("bigint").alias("n_capitals"),
         (chars - F.char_length(F.replace(t, F.lit("!"), F.lit("")))).cast("bigint").alias("n_shouts"),
+        F.size(F.filter("w", lambda x: x.rlike(f"^{BARE}+$"))).cast("bigint").alias("n_bare_words"),
+        F.expr("cast(size(filter(w, (x, i) -> i > 0 and w[i - 1] = x)) as bigint)").alias("n_doubled_words"),
     )
     return rows.withColumn("n_dup_lines", F.col("n_lines") - F.col("n_distinct_lines")).drop("n_distinct_lines")
 
@@ -83,6 +87,8 @@ RULES: dict[str, str] = {
     "short_words": _vote("5 * n_short_words >= n_words", "20 * n_short_words < n_words"),
     "capitals": _vote("10 * n_capitals <= word_chars", "3 * n_capitals > word_chars"),
     "shouts": _vote("50 * n_shouts <= n_words", "10 * n_shouts > n_words"),
+    "bare_words": _vote("50 * n_bare_words <= n_words", "10 * n_bare_words > n_words"),
+    "doubled_words": _vote("50 * n_doubled_words <= n_words", "5 * n_doubled_words > n_words"),
     "variety": _vote("2 * n_distinct_words >= n_words", "n_words BETWEEN 20 AND 1000 AND 4 * n_distinct_words < n_words"),
 }
 BASE_FAILED = f"(n_words < {MIN_WORDS} OR 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words)"
@@ -171,7 +177,8 @@ WITH w AS (
          (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')))::BIGINT AS n_symbols, len(lines)::BIGINT AS n_lines,
          (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(n_repeat_words, 0) AS n_repeat_words,
          len(list_distinct(w))::BIGINT AS n_distinct_words, len(list_filter(w, lambda x: length(x) <= 3))::BIGINT AS n_short_words, (length(t) - length(regexp_replace(t, '[A-Z]', '', 'g')))::BIGINT AS n_capitals,
-         (length(t) - length(replace(t, '!', '')))::BIGINT AS n_shouts
+         (length(t) - length(replace(t, '!', '')))::BIGINT AS n_shouts, len(list_filter(w, lambda x: regexp_full_match(x, '{BARE}+')))::BIGINT AS n_bare_words,
+         len(list_filter(range(2, len(w) + 1), lambda i: w[i] = w[i - 1]))::BIGINT AS n_doubled_words
   FROM l LEFT JOIN r USING (k)
 ), v AS (
   SELECT *, {votes}, {BASE_FAILED} AS base_failed FROM f

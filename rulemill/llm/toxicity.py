@@ -1,40 +1,42 @@
 """Toxicity by subword-bag embeddings averaged into a linear softmax, trained jointly in numpy.
 
 A word is the bag of its character n-grams and itself, hashed into BUCKETS embeddings, so an unseen misspelling shares
-most of its vectors with the word it comes from. A window of WINDOW words is the average of its subword embeddings; a linear
-softmax reads it, and a text scores as its worst window does, so that length does not dilute an insult. Training
-alternates: find each text's worst window, then take gradient steps on all embeddings and the softmax together.
-
-The model is fitted on at most SAMPLE labelled texts of each class, those with the smallest hash of doc_id (a documented bound; the
-rest of the engine sees every row). Labels, lang, source and doc_id are no inputs of a score.
-
-Defined results: null and empty texts score as a bag without words does; labels that repeat count as toxic if one says so; null labels are
-left out; without labels of both classes every score is the share of toxic ones; repeated documents each get a row.
+most of its vectors with the word it comes from. A linear softmax reads the average of a word's subword embeddings. Embeddings and
+softmax are trained together on the distinct words of the training texts: a word counts as often as texts of each class have it, so what
+a single text repeats, or has alone, teaches nothing. A text is read in three ways, its worst word, the mean of its WORST worst ones and the average of
+all, and a small logistic layer over these and the length gives its score. That layer is fitted on scores of texts that the embeddings
+were not trained on (FOLDS parts in turn), so it does not trust what was learned by heart, and length dilutes no insult.
+
+The model is fitted on labelled texts only: at most SAMPLE of each class, those with the smallest hash of doc_id, and of these as many
+as SAMPLE_BYTES hold (documented bounds; every text is scored whole). Labels, lang, source and doc_id are no inputs of a score.
+
+Defined results: null and empty texts, and those without words, score as a bag without words does; a text of any length is read whole, runs of
+characters above LONGEST in overlapping pieces; labels that repeat count as toxic if one says so; null labels and null doc_ids are left out of
+training; without labels of both classes every score is the share of toxic ones; ties of the sample's hash go by doc_id, and rows that share
+a doc_id are training texts of the same label; repeated documents each get a row, a null doc_id is not held out; an empty
+table gives no rows; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
 import re
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-SAMPLE = 1500
-BUCKETS, DIM, WINDOW = 1 << 19, 8, 16
+SAMPLE, SAMPLE_BYTES = 1500, 48 << 20
+BUCKETS, DIM = 1 << 19, 8
 NGRAMS = (3, 4, 5)
-#: Windows of a clean and of a toxic training text that are considered; a longer text is thinned evenly to that many, scoring never is.
-TRAIN_WINDOWS = (12, 48)
-#: Training texts of each class whose whole scores set the calibration.
-CALIBRATE = 500
-#: Windows of a clean text that a round trains on, and texts that a subword must be in.
-CLEAN_WINDOWS, MIN_TEXTS = 4, 3
-#: Each step moves the entry of largest gradient by the rate of its block: embeddings, softmax, bias.
-ROUNDS, STEPS, RATES = 5, 40, (1.0, 0.01, 0.05)
+#: Texts of the sample that a word, and subwords (summed over their words), must be in to be trained on.
+WORD_TEXTS, SUBWORD_TEXTS = 2, 3
+#: Passes over the words, words of a step, and the first rate; rates fall linearly and adapt to each embedding.
+PASSES, BATCH, RATE = 25, 256, 0.3
+WORST, FOLDS = 3, 3
 CACHE = 200_000
 WORD = re.compile(r"\w+").findall
 #: A run of characters longer than LONGEST is cut into pieces of that length, OVERLAP of it shared with the piece before; each counts as a word.
@@ -58,136 +60,116 @@ def subwords(word: str) -> list[int]:
 
 @dataclass
 class Model:
-    """What scoring needs of a trained model: each bucket's contribution to the logit, and the bias."""
+    """What scoring needs of a trained model: each bucket's share in the logit of a word, and the layer over a text's readings."""
 
     logits: np.ndarray
-    bias: float
-
-    def score(self, text: str | None, cache: dict) -> float:
-        return float(_sigmoid(self.logit(text, cache)))
+    weights: np.ndarray
+    shift: float
 
-    def logit(self, text: str | None, cache: dict) -> float:
-        """Of the worst window; cache holds what is known of words."""
+    def readings(self, text: str | None, cache: dict) -> list[float]:
+        """Logit of the worst word, mean of the WORST worst ones, mean of all, and the length; cache holds the logits of words."""
         words = words_of(text)
         if not words:
-            return self.bias
-        sums, counts = np.empty(len(words)), np.empty(len(words))
-        for i, w in enumerate(words):
-            if (known := cache.get(w)) is None:
-                if len(cache) >= CACHE:
-                    cache.clear()
-                ids = subwords(w)
-                known = cache[w] = (float(self.logits[ids].sum()), len(ids))
-            sums[i], counts[i] = known
-        at = window_starts(len(words))
-        means = np.add.reduceat(sums, at) / np.add.reduceat(counts, at)
-        return float(means.max()) + self.bias
+            return [0.0] * 4
+        found = {}
+        for w in words:
+            if w not in found:
+                if (known := cache.get(w)) is None:
+                    if len(cache) >= CACHE:
+                        cache.clear()
+                    known = cache[w] = float(self.logits[subwords(w)].mean())
+                found[w] = known
+        worst = sorted(found.values(), reverse=True)[:WORST]
+        return [worst[0], sum(worst) / WORST, sum(found[w] for w in words) / len(words), float(np.log1p(len(words)))]
 
-
-def window_starts(n_words: int) -> np.ndarray:
-    """Windows do not overlap; a short rest joins the window before it."""
-    return np.arange(0, max(1, n_words - WINDOW // 2), WINDOW)
+    def score(self, text: str | None, cache: dict) -> float:
+        return float(_sigmoid(np.dot(self.weights, self.readings(text, cache)) + self.shift))
 
 
 def _sigmoid(x):
     return 1 / (1 + np.exp(-np.clip(x, -30, 30)))
 
 
-def train(texts: list[str], labels: list[int], share: float | None = None, seed: int = 7) -> Model:
-    """Embeddings and softmax by gradient descent with momentum, each round on the windows that score worst.
+def train(texts: Iterable[str], labels: Iterable[int], share: float | None = None, seed: int = 7) -> Model:
+    """Embeddings and softmax on all texts, and the layer over readings on those that the folds left out.
 
-    share: the toxic part of all labelled rows, to which scores are calibrated (default: that of the sample). Subwords of fewer than MIN_TEXTS training texts get no gradient: a model that learns them learns its texts by heart.
+    share: the toxic part of all labelled rows, to which scores are calibrated (default: that of the sample). Equal texts of a label count once.
     """
-    y = np.asarray(labels, float)
+    known = sorted({(t or "", int(bool(y))) for t, y in zip(texts, labels, strict=True)})
+    y = np.array([label for _, label in known], float)
     prior = float(y.mean()) if len(y) else 0.0
     if not 0 < prior < 1:
-        return Model(np.zeros(BUCKETS, np.float32), float(np.log((prior + 1e-3) / (1 - prior + 1e-3))))
-    packed: dict[str, bytes] = {}
-    windows, owner = [], []
-    frequency = np.zeros(BUCKETS, np.int32)
-    for d, text in enumerate(texts):
-        words = words_of(text)
-        if len(packed) > CACHE:
-            packed.clear()
-        ids = [packed.get(w) or packed.setdefault(w, np.asarray(subwords(w), np.int32).tobytes()) for w in words]
-        at = [*window_starts(len(words)), len(words)]
-        step = -(-(len(at) - 1) // TRAIN_WINDOWS[labels[d] > 0])
-        windows += [np.frombuffer(b"".join(ids[a:b]), np.int32) for a, b in list(zip(at, at[1:], strict=False))[::step]]
-        owner += [d] * (len(windows) - len(owner))
-        frequency[np.unique(np.frombuffer(b"".join(ids), np.int32))] += 1
-    packed.clear()
-    learned = frequency >= MIN_TEXTS
-    sizes = np.array([len(w) for w in windows])
-    windows = [w[learned[w]] for w in windows]  # the others count in the average only
-    used = np.array([len(w) for w in windows])
-    flat, owner = np.concatenate(windows), np.array(owner)
-    starts = np.concatenate([[0], np.cumsum(used)[:-1]])
-    del windows
+        return Model(np.zeros(BUCKETS, np.float32), np.zeros(4), float(np.log((prior + 1e-3) / (1 - prior + 1e-3))))
     rng = np.random.default_rng(seed)
+    fold = np.empty(len(y), int)
+    for label in (0, 1):  # each class is spread over all folds
+        of = rng.permutation(np.flatnonzero(y == label))
+        fold[of] = np.arange(len(of)) % FOLDS
+    readings = np.zeros((len(y), 4))
+    for f in range(FOLDS):
+        model, cache = _embed([known[i] for i in np.flatnonzero(fold != f)], rng), {}
+        for i in np.flatnonzero(fold == f):
+            readings[i] = model.readings(known[i][0], cache)
+    model = _embed(known, rng)
+    model.weights, model.shift = _logistic(readings, y, share or prior)
+    return model
+
+
+def _embed(known: list[tuple[str, int]], rng: np.random.Generator) -> Model:
+    """Embeddings and softmax trained on the words of labelled texts; each class weighs one half."""
+    counts: dict[str, list[int]] = {}
+    for text, label in known:
+        for w in dict.fromkeys(words_of(text)):
+            counts.setdefault(w, [0, 0])[label] += 1
+    words = sorted(w for w, c in counts.items() if sum(c) >= WORD_TEXTS)
+    if not words:
+        return Model(np.zeros(BUCKETS, np.float32), np.zeros(4), 0.0)
+    clean, toxic = np.array([counts[w] for w in words], float).T
+    del counts
+    bags = [np.array(subwords(w), np.int32) for w in words]
+    sizes = np.array([len(b) for b in bags])
+    flat, starts = np.concatenate(bags), np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    learned = np.bincount(flat, weights=np.repeat(clean + toxic, sizes), minlength=BUCKETS) >= SUBWORD_TEXTS
+    scale = 2.0 * len(words) / BATCH
+    clean, toxic = scale * clean / max(1.0, clean.sum()), scale * toxic / max(1.0, toxic.sum())
     table = (rng.normal(0, 0.1, (BUCKETS, DIM)) * learned[:, None]).astype(np.float32)
-    top = rng.normal(0, 0.5, (DIM, 2)).astype(np.float32)
-    bias = np.zeros(2)
-    speed = [np.zeros_like(table), np.zeros_like(top), np.zeros_like(bias)]
-    sign = np.array([-1.0, 1.0])
-
-    for turn in range(ROUNDS):
-        chosen = np.flatnonzero(used > 0)
-        if turn:  # the worst window of a toxic text, the worst few of a clean one
-            order = chosen[np.lexsort((-_sums(table @ (top @ sign), flat, used[chosen]) / sizes[chosen], owner[chosen]))]
-            rank = np.arange(len(order)) - np.searchsorted(owner[order], owner[order])
-            chosen = np.sort(order[rank < np.where(y[owner[order]] > 0, 1, CLEAN_WINDOWS)])
-        if not len(chosen):
-            break
-        idx = flat if not turn else np.concatenate([flat[starts[i] : starts[i] + used[i]] for i in chosen])
-        n, want = used[chosen], y[owner[chosen]]
-        importance = np.where(want > 0, 0.5 / max(want.sum(), 1), 0.5 / max((1 - want).sum(), 1))
-        for _ in range(STEPS if turn else STEPS // 2):
-            p = _sigmoid(_sums(table @ (top @ sign), idx, n) / sizes[chosen] + bias @ sign)
-            delta = (p - want) * importance
-            pull = np.zeros(BUCKETS)
-            for i, j, part in _blocks(n):
-                pull += np.bincount(idx[part], weights=np.repeat((delta / sizes[chosen])[i:j], n[i:j]), minlength=BUCKETS)
-            grads = np.outer(pull, top @ sign), np.outer(table.T @ pull, sign), sign * delta.sum()
-            for value, v, grad, rate in zip((table, top, bias), speed, grads, RATES, strict=True):
-                v *= 0.8
-                v -= rate / (np.abs(grad).max() + 1e-12) * grad
-                value += v
-    model, cache = Model((table @ (top @ sign)).astype(np.float32), 0.0), {}
-    picked = np.concatenate([np.flatnonzero(y == c)[:CALIBRATE] for c in (0, 1)])
-    slope, shift = _calibrate(np.array([model.logit(texts[i], cache) for i in picked]), y[picked], share or prior)
-    return Model(model.logits * np.float32(slope), shift)
-
-
-def _blocks(n: np.ndarray, size: int = 1 << 20) -> Iterator[tuple[int, int, slice]]:
-    """Runs of windows (from, to, their entries) of about `size` entries, to bound temporary arrays."""
-    ends = np.cumsum(n)
-    i = 0
-    while i < len(n):
-        before = ends[i - 1] if i else 0
-        j = max(i + 1, int(np.searchsorted(ends, before + size)))
-        yield i, j, slice(before, ends[j - 1])
-        i = j
-
-
-def _sums(of: np.ndarray, idx: np.ndarray, n: np.ndarray) -> np.ndarray:
-    """Sum of `of` over the entries of each window; idx holds them window by window, n of each."""
-    out = np.empty(len(n))
-    for i, j, part in _blocks(n):
-        out[i:j] = np.add.reduceat(of[idx[part]], np.concatenate([[0], np.cumsum(n[i : j - 1])]).astype(int))
-    return out
-
-
-def _calibrate(x: np.ndarray, y: np.ndarray, share: float) -> tuple[float, float]:
-    """Slope and shift of a one-dimensional logistic fit, by Newton steps on standardised scores; classes weigh as in all rows."""
+    top = rng.normal(0, 1, DIM).astype(np.float32)  # the difference of the two softmax rows
+    moved, moved_top = np.full(BUCKETS, 1e-12), 1e-12
+    steps = -(-len(words) // BATCH)
+    for turn in range(PASSES):
+        order = rng.permutation(len(words))
+        for step in range(steps):
+            rate = RATE * (1 - (turn * steps + step) / (PASSES * steps))
+            chosen = order[step * BATCH : (step + 1) * BATCH]
+            n = sizes[chosen]
+            owner = np.repeat(np.arange(len(chosen)), n)
+            entry = flat[np.repeat(starts[chosen] - np.cumsum(n) + n, n) + np.arange(n.sum())]
+            entry, owner = entry[learned[entry]], owner[learned[entry]]  # the others count in the average only
+            rows = table[entry]
+            mean = np.stack([np.bincount(owner, weights=rows[:, d], minlength=len(chosen)) for d in range(DIM)], 1) / n[:, None]
+            p = _sigmoid(mean @ top)
+            delta = clean[chosen] * p - toxic[chosen] * (1 - p)
+            used, place = np.unique(entry, return_inverse=True)
+            pull = np.bincount(place, weights=(delta / n)[owner], minlength=len(used))
+            moved[used] += pull * pull
+            table[used] -= ((rate * pull / np.sqrt(moved[used]))[:, None] * top).astype(np.float32)
+            lean = delta @ mean
+            moved_top += float(lean @ lean)
+            top -= (0.1 * rate * lean / np.sqrt(moved_top)).astype(np.float32)
+    return Model((table @ top).astype(np.float32), np.zeros(4), 0.0)
+
+
+def _logistic(x: np.ndarray, y: np.ndarray, share: float) -> tuple[np.ndarray, float]:
+    """Weights and shift of a ridge logistic regression, by Newton steps on standardised readings; classes weigh as in all rows."""
     weight = np.where(y > 0, share / y.mean(), (1 - share) / (1 - y.mean()))
-    mean, spread = x.mean(), x.std() + 1e-9
-    z, w = (x - mean) / spread, np.array([1.0, 0.0])
-    design = np.stack([z, np.ones_like(z)], 1)
+    centre, spread = x.mean(0), x.std(0) + 1e-9
+    design = np.c_[(x - centre) / spread, np.ones(len(x))]
+    w, ridge = np.zeros(design.shape[1]), np.diag([1.0] * x.shape[1] + [1e-6])
     for _ in range(30):
         p = _sigmoid(design @ w)
-        h = design.T @ (design * (weight * p * (1 - p))[:, None]) + 0.1 * np.eye(2)
-        w -= np.linalg.solve(h, design.T @ (weight * (p - y)) + 0.1 * w * [1, 0])
-    return float(w[0] / spread), float(w[1] - w[0] * mean / spread)
+        h = design.T @ (design * (weight * p * (1 - p))[:, None]) + ridge
+        w -= np.linalg.solve(h, design.T @ (weight * (p - y)) + ridge @ w)
+    return w[:-1] / spread, float(w[-1] - (w[:-1] / spread) @ centre)
 
 
 def held_out():
@@ -195,14 +177,16 @@ def held_out():
     return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE) -> tuple[list[str], list[int], float | None]:
-    """At most per_class labelled texts of each class, by the smallest hash of doc_id, and the toxic share of all; held-out rows are left out."""
+def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE, max_bytes: int = SAMPLE_BYTES) -> tuple[list[str], list[int], float | None]:
+    """At most per_class labelled doc_ids of each class, by the smallest hash of doc_id, and of their texts as many as max_bytes hold; and the toxic share of all. Held-out rows are left out."""
     known = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic")).where(~held_out())
     order = F.xxhash64("doc_id")
     picked = [known.where(F.col("toxic") == c).orderBy(order, "doc_id").limit(per_class) for c in (0, 1)]
     ids = picked[0].unionByName(picked[1])
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select("doc_id", "text", "toxic").dropDuplicates(["doc_id"]).collect()  # bounded by per_class
-    rows.sort(key=lambda r: r["doc_id"])
+    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select("doc_id", "text", "toxic")
+    # per_class bounds the ids; copies of an id count once for each text, and the byte bound holds for all of them
+    so_far = F.sum(F.coalesce(F.octet_length("text"), F.lit(0)).cast("bigint")).over(Window.partitionBy("toxic").orderBy(order, "doc_id", F.xxhash64("text")).rowsBetween(Window.unboundedPreceding, 0))
+    rows = rows.groupBy("doc_id", "toxic", "text").count().withColumn("so_far", so_far).where(F.col("so_far") <= max_bytes).select("doc_id", "text", "toxic").collect()
     share = known.agg(F.avg("toxic")).first()[0]
     return [r["text"] for r in rows], [r["toxic"] for r in rows], share
 

@@ -243,5 +243,5 @@ def test_toxicity_reads_long_runs_to_their_end():
     assert all(len(p) <= 64 for p in pieces) and pieces[0] + "".join(p[16:] for p in pieces[1:]) == run
     logits = np.zeros(toxicity.BUCKETS, np.float32)
     logits[toxicity.subwords("moron")] = 5
-    model = toxicity.Model(logits, 0.0)
+    model = toxicity.Model(logits, np.array([1.0, 0, 0, 0]), 0.0)
     assert model.score("green" * 40 + "moron", {}) > model.score("green" * 40, {})
