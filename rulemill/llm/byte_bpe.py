@@ -21,6 +21,8 @@ from pyspark.sql import DataFrame
 
 #: Distinct pre-tokens a worker remembers before it starts anew.
 CACHE = 400_000
+#: Longer pre-tokens are not kept, so the cache has a bound in bytes too.
+CACHED_CHARS = 64
 SCHEMA = "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string"
 
 
@@ -87,7 +89,9 @@ class Codec:
                 if len(self) >= CACHE:
                     self.clear()
                 ids = codec.encode_pre_token(pre)
-                self[pre] = packed = struct.pack(f"<{len(ids)}I", *ids)
+                packed = struct.pack(f"<{len(ids)}I", *ids)
+                if len(pre) <= CACHED_CHARS:
+                    self[pre] = packed
                 return packed
 
         self.cache = Cache()
