@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rulemill.llm import byte_bpe, decontaminate, near_dedup, quality, sanitize
-from rulemill.llm.common import documents, materialise
+from rulemill.llm.common import delete, documents, scratch_path
 from rulemill.llm.queries import pattern, rank_file
 
 
@@ -54,7 +54,11 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents."""
-    docs = documents(spark, sf_dir)
+    docs, before = documents(spark, sf_dir), None
     for name, stage in STAGES:
-        docs = materialise(stage(spark, docs, sf_dir), "stage-" + "-".join(name.lower().split()))
+        path = scratch_path(spark, "stage-" + "-".join(name.lower().split()))
+        stage(spark, docs, sf_dir).write.parquet(path)
+        if before:  # its successor is written
+            delete(spark, before)
+        docs, before = spark.read.parquet(path), path
     return docs

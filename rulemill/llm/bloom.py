@@ -1,6 +1,9 @@
 """A blocked Bloom filter as a table: 64-bit blocks, several bits of one block for each key, built and probed by column expressions.
 
 Its size is a parameter, so its broadcast has a proven bound; only the share of false positives grows with the keys.
+
+Defined results: a null key is one key like any other; repeated keys change nothing; a filter of no keys lets nothing pass. The names
+`bloom_block` and `bloom_bits` are the filter's; tables that are probed must not have them.
 """
 
 from __future__ import annotations
@@ -37,8 +40,33 @@ def build(keys: DataFrame, key: str, blocks: int) -> DataFrame:
     return rows.groupBy("bloom_block").agg(F.bit_or("m").alias("bloom_bits"))
 
 
-def possible(rows: DataFrame, key: str, table: DataFrame, blocks: int) -> DataFrame:
-    """The rows whose key may be in the filter; every row whose key is in it."""
-    probed = rows.withColumn("bloom_block", block_of(F.col(key), blocks)).join(F.broadcast(table), "bloom_block")
-    mask = mask_of(F.col(key))
-    return probed.where(F.col("bloom_bits").bitwiseAND(mask) == mask).drop("bloom_block", "bloom_bits")
+class Filter:
+    """The filter of a table's keys, to be probed by any number of tables."""
+
+    def __init__(self, keys: DataFrame, key: str):
+        self.n_keys = keys.count()
+        self.blocks = blocks_for(self.n_keys)
+        self.table = build(keys, key, self.blocks)
+
+    def possible(self, rows: DataFrame, key: Column | str) -> DataFrame:
+        """The rows whose key may be in the filter; every row whose key is in it."""
+        key = F.col(key) if isinstance(key, str) else key
+        probed = rows.join(F.broadcast(self.table), block_of(key, self.blocks) == F.col("bloom_block"))
+        return probed.where(F.col("bloom_bits").bitwiseAND(mask_of(key)) == mask_of(key)).drop("bloom_block", "bloom_bits")
+
+    def absent(self, rows: DataFrame, key: Column | str) -> DataFrame:
+        """The other rows: no key of theirs is in the filter's table."""
+        key = F.col(key) if isinstance(key, str) else key
+        probed = rows.join(F.broadcast(self.table), block_of(key, self.blocks) == F.col("bloom_block"), "left")
+        hit = F.coalesce("bloom_bits", F.lit(0).cast("bigint")).bitwiseAND(mask_of(key)) == mask_of(key)
+        return probed.where(~hit).drop("bloom_block", "bloom_bits")
+
+
+def without(rows: DataFrame, bad: DataFrame, key: Column, name: str) -> DataFrame:
+    """The rows whose key is not in the column `name` of bad. Only rows that the filter cannot clear are moved, to an exact anti-join; the others stay where they are."""
+    seen = Filter(bad, name)
+    if not seen.n_keys:
+        return rows
+    listed = bad.select(F.col(name).alias("bloom_key")).distinct()
+    doubtful = seen.possible(rows, key)
+    return seen.absent(rows, key).unionByName(doubtful.join(listed, key == F.col("bloom_key"), "left_anti"))

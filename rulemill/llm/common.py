@@ -5,6 +5,7 @@ from __future__ import annotations
 import string
 import tempfile
 import uuid
+from functools import lru_cache
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,23 +14,59 @@ from pyspark.sql import functions as F
 SPACE = r"[ \t-\r]"
 
 
+@lru_cache(maxsize=1)
+def _temporary() -> str:
+    return tempfile.mkdtemp(prefix="rulemill-")
+
+
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder the cluster names in spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return named.rstrip("/") if named else tempfile.mkdtemp(prefix="rulemill-")
+    """The shared folder the cluster names in spark.checkpoint.dir; where that is unset, a temporary one in local mode, and an error on a cluster."""
+    conf = spark.sparkContext.getConf()
+    if named := conf.get("spark.checkpoint.dir"):
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return _temporary()
 
 
 def scratch_path(spark: SparkSession, label: str) -> str:
     return f"{scratch_root(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write df as Parquet in the shared folder and read it back: lineage ends there, and lost executors cost nothing."""
-    path = scratch_path(df.sparkSession, label)
+def delete(spark: SparkSession, path: str) -> None:
+    """Remove a folder, in whatever store it is."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def _written(df: DataFrame, path: str) -> DataFrame:
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def materialise(df: DataFrame, label: str) -> DataFrame:
+    """Write df as Parquet in the shared folder and read it back: lineage ends there, and lost executors cost nothing."""
+    return _written(df, scratch_path(df.sparkSession, label))
+
+
+class Scratch:
+    """A folder of intermediate tables that goes when the block ends, also on an error. What outlives the block is written with materialise()."""
+
+    def __init__(self, spark: SparkSession, label: str):
+        self.spark, self.path, self.n = spark, scratch_path(spark, label), 0
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __exit__(self, *_) -> None:
+        delete(self.spark, self.path)
+
+    def keep(self, df: DataFrame, label: str) -> DataFrame:
+        """As materialise, inside the folder."""
+        self.n += 1
+        return _written(df, f"{self.path}/{label}-{self.n}")
+
+
 def ascii_lower(text: Column) -> Column:
     """Lower-case A-Z only. Pure ASCII texts take the quick built-in."""
     return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, string.ascii_uppercase, string.ascii_lowercase))

@@ -1,27 +1,30 @@
-"""Connected components of a link table, by rounds that pull every node towards the smallest of its component."""
+"""Connected components of a link table, by rounds that pull every node towards the smallest of its component.
+
+Defined results: a link with a null end, or of a node with itself, says nothing; repeated links are one; without links there are no rows.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulemill.llm.common import materialise
+from rulemill.llm.common import Scratch
 
 
-def connected(links: DataFrame) -> DataFrame:
+def connected(links: DataFrame, tmp: Scratch) -> DataFrame:
     """(node, root) of every node of links (a, b), except roots themselves; root is the smallest node reachable.
 
     Each round hands the larger neighbours of a node to its smallest neighbour, then the smaller ones. Rounds are written
     to the shared folder; a few suffice, since each shortens paths by a constant factor.
     """
-    edges = materialise(_down(links), "links")
+    edges = tmp.keep(_down(links), "links")
     while not _settled(edges):
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = _down(both.where("v > u").join(least, "u").select(F.col("v").alias("a"), F.col("m").alias("b")))
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.explode(F.array(F.struct(F.col("v").alias("a"), F.col("m").alias("b")), F.struct(F.col("u").alias("a"), F.col("m").alias("b")))).alias("e"))
-        edges = materialise(_down(small.select("e.a", "e.b")), "links")
+        edges = tmp.keep(_down(small.select("e.a", "e.b")), "links")
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
 
 

@@ -5,10 +5,11 @@ each task sorts by term, written as Parquet in the shared folder. Terms that no
 stored. A query window asks first for its rarest terms: their lists are shifted by the term's offset and intersected (as
 groups of document, item and shift), and only where these agree are the lists of all terms of the window
 intersected, again by shift. A bounded Bloom filter of candidate documents keeps the second step from moving the whole
-index. Exact phrases and proximity matches come from the same lists.
+index. Proximity matches come from the same lists: an item is near in a document where its two rarest terms stand at most NEAR words apart,
+either one first.
 
 Documents are known by a 64-bit hash of doc_id and text, so rows that share a doc_id but not a text stay apart.
-Benchmark tables are joined by broadcast only while they have at most BROADCAST_ROWS rows.
+Benchmark tables are joined by broadcast only while they have at most BROADCAST_ROWS entries (a row of windows counts as many as it holds).
 
 Defined results: null texts have no words; an item without words matches nothing and one shorter than WINDOW is one window; repeated
 documents each get a row, repeated items count once; empty tables give no rows, or no hits; extra columns are ignored.
@@ -20,11 +21,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from rulemill.llm import bloom
-from rulemill.llm.common import ascii_lower, materialise
+from rulemill.llm.common import Scratch, ascii_lower, materialise
 
 WINDOW = 13
 #: Rarest terms of a window whose lists are intersected before the others.
 PROBES = 2
+#: Words between which two terms are near.
+NEAR = 5
 #: A document is contaminated from one hit word in so many on.
 SHARE = 20
 BROADCAST_ROWS = 500_000
@@ -52,13 +55,13 @@ def items_of(benchmark: DataFrame) -> DataFrame:
     return rows.where(F.size("words") > 0).distinct()
 
 
-def build_index(docs: DataFrame, terms: DataFrame, n_terms: int) -> DataFrame:
+def build_index(docs: DataFrame, terms: DataFrame, n_terms: int, tmp: Scratch) -> DataFrame:
     """Postings (k, doc_id, n_words, term: hash of the word, pos) of the given terms (column word), and one of ROW for each document."""
     vocabulary = terms.select("word", F.xxhash64("word").alias("term")).unionByName(docs.sparkSession.sql(f"SELECT '{ROW}' AS word, xxhash64('{ROW}') AS term"))
     rows = docs.select(F.xxhash64("doc_id", "text").alias("k"), "doc_id", terms_of(F.col("text")).alias("w"))
     rows = rows.select("k", "doc_id", count_words("w").alias("n_words"), F.posexplode(F.concat(F.array(F.lit(ROW)), "w")).alias("pos", "word"))
     postings = rows.join(small(vocabulary, n_terms), "word").select("k", "doc_id", "n_words", "term", "pos")
-    return materialise(postings.sortWithinPartitions("term"), "postings")
+    return tmp.keep(postings.sortWithinPartitions("term"), "postings")
 
 
 def is_row() -> Column:
@@ -77,22 +80,21 @@ def windows_of(items: DataFrame, index: DataFrame) -> DataFrame:
     return counted.select("ik", F.expr("transform(filter(w, x -> x.rare[0].c > 0), x -> named_struct('s', x.s, 'n', x.n, 'need', x.rare.o))").alias("wins")).where(F.size("wins") > 0)
 
 
-def find_windows(index: DataFrame, items: DataFrame) -> DataFrame:
+def find_windows(index: DataFrame, items: DataFrame, tmp: Scratch) -> DataFrame:
     """(k, ik, item_id, shift, hits): for each alignment of an item with a document, the item offsets inside windows that occur there in full."""
-    items = materialise(items, "items")
     n_items, n_places = items.agg(F.count("*"), F.coalesce(F.sum(F.size("words")), F.lit(0))).first()
-    windows = materialise(windows_of(items, index), "windows")
+    windows = tmp.keep(windows_of(items, index), "windows")
+    n_windows = windows.agg(F.coalesce(F.sum(F.size("wins")), F.lit(0))).first()[0]
     places = items.select("ik", F.posexplode("words").alias("o", "word")).select("ik", "o", F.xxhash64("word").alias("term"))
     probes = windows.select("ik", F.explode(F.array_distinct(F.flatten("wins.need"))).alias("o")).join(small(places, n_places), ["ik", "o"])
     listed = index.select("k", "term", "pos").join(small(probes, n_places), "term").select("k", "ik", (F.col("pos") - F.col("o")).alias("shift"), "o")
-    aligned = listed.groupBy("k", "ik", "shift").agg(F.collect_set("o").alias("got")).join(small(windows, n_items), "ik")
+    aligned = listed.groupBy("k", "ik", "shift").agg(F.collect_set("o").alias("got")).join(small(windows, n_windows), "ik")
     aligned = aligned.withColumn("wins", F.expr("filter(wins, w -> size(array_except(w.need, got)) = 0)")).where(F.size("wins") > 0)
-    candidates = materialise(aligned.select("k", "ik", "shift", F.expr("transform(wins, w -> named_struct('s', w.s, 'n', w.n))").alias("wins")), "candidates")
+    candidates = tmp.keep(aligned.select("k", "ik", "shift", F.expr("transform(wins, w -> named_struct('s', w.s, 'n', w.n))").alias("wins")), "candidates")
     # all the other terms of these windows, at their places
-    blocks = bloom.blocks_for(candidates.count())
     asked = candidates.select("k", "ik", "shift", F.explode(F.expr("array_distinct(flatten(transform(wins, w -> sequence(w.s, w.s + w.n - 1))))")).alias("o"))
     asked = asked.join(small(places, n_places), ["ik", "o"]).withColumn("pos", F.col("shift") + F.col("o"))
-    there = bloom.possible(index.where(~is_row()).select("k", "term", "pos"), "k", bloom.build(candidates, "k", blocks), blocks)
+    there = bloom.Filter(candidates, "k").possible(index.where(~is_row()).select("k", "term", "pos"), "k")
     found = asked.join(there, ["k", "term", "pos"]).groupBy("k", "ik", "shift").agg(F.collect_set("o").alias("got"))
     found = found.join(candidates, ["k", "ik", "shift"])
     whole = "filter(wins, w -> size(array_intersect(got, sequence(w.s, w.s + w.n - 1))) = w.n)"
@@ -101,33 +103,50 @@ def find_windows(index: DataFrame, items: DataFrame) -> DataFrame:
     return found.join(small(items.select("ik", "item_id"), n_items), "ik").select("k", "ik", "item_id", "shift", "hits")
 
 
+def rarest_pairs(items: DataFrame, index: DataFrame) -> DataFrame:
+    """(item_id, first, second): the two rarest terms of each item, by postings, then by the word; items with one term only have none."""
+    frequency = index.where(~is_row()).groupBy("term").count()
+    words = items.select("ik", "item_id", F.explode(F.array_distinct("words")).alias("word")).withColumn("term", F.xxhash64("word"))
+    counted = words.join(frequency, "term", "left").select("ik", "item_id", F.struct(F.coalesce("count", F.lit(0)).alias("c"), "word", "term").alias("t"))
+    rare = counted.groupBy("ik", "item_id").agg(F.slice(F.sort_array(F.collect_list("t")), 1, 2).alias("t")).where((F.size("t") == 2) & (F.col("t")[0]["c"] > 0))
+    return rare.select("item_id", F.col("t")[0]["term"].alias("first"), F.col("t")[1]["term"].alias("second"))
+
+
+def near(index: DataFrame, pairs: DataFrame, n_pairs: int, within: int = NEAR) -> DataFrame:
+    """Proximity: (k, first, second, pos, other) where the two terms of a pair (first, second) stand at most `within` words apart, either side. Cells of that many words meet their neighbours."""
+    pairs = pairs.select("first", "second").distinct()
+    cell = lambda c: F.floor(F.col(c) / within)
+    postings = index.select("k", "term", "pos")
+    a = postings.join(small(pairs, n_pairs), F.col("term") == F.col("first")).select("k", "first", "second", "pos", F.explode(F.array(*(cell("pos") + i for i in (-1, 0, 1)))).alias("cell"))
+    b = postings.withColumnsRenamed({"term": "second", "pos": "other"}).join(small(pairs.select("second").distinct(), n_pairs), "second").withColumn("cell", cell("other"))
+    return a.join(b, ["k", "second", "cell"]).where(F.abs(F.col("pos") - F.col("other")) <= within).select("k", "first", "second", "pos", "other")
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """(k, doc_id, n_words, n_hit, n_items, items_sha256, contaminated) of every document."""
-    items = items_of(benchmark)
-    terms = items.select(F.explode("words").alias("word")).distinct()
-    index = build_index(docs, terms, terms.count())
-    found = materialise(find_windows(index, items), "found")
-    hit = found.select("k", F.explode(F.transform("hits", lambda o: o + F.col("shift"))).alias("pos")).distinct().groupBy("k").agg(F.count("*").alias("n_hit"))
-    which = found.select("k", F.col("item_id").cast("string").alias("item")).distinct().groupBy("k").agg(F.sort_array(F.collect_set("item")).alias("items"), F.count("*").alias("n_items"))
-    rows = index.where(is_row()).select("k", "doc_id", "n_words")
-    rows = rows.join(hit.join(which, "k"), "k", "left").withColumn("n_hit", F.coalesce("n_hit", F.lit(0).cast("bigint")))
-    ids = F.array_join(F.coalesce("items", F.array().cast("array<string>")), ",")
-    return rows.select(
-        "k", "doc_id", "n_words", "n_hit", F.coalesce("n_items", F.lit(0).cast("bigint")).alias("n_items"),
-        F.sha2(ids.cast("binary"), 256).alias("items_sha256"), ((F.col("n_hit") > 0) & (SHARE * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"),
-    )
+    """(k, doc_id, n_words, n_hit, n_items, items_sha256, contaminated, n_near: items near) of every document."""
+    with Scratch(docs.sparkSession, "decontaminate") as tmp:
+        items = tmp.keep(items_of(benchmark), "items")
+        terms = items.select(F.explode("words").alias("word")).distinct()
+        index = build_index(docs, terms, terms.count(), tmp)
+        found = tmp.keep(find_windows(index, items, tmp), "found")
+        hit = found.select("k", F.explode(F.transform("hits", lambda o: o + F.col("shift"))).alias("pos")).distinct().groupBy("k").agg(F.count("*").alias("n_hit"))
+        which = found.select("k", F.col("item_id").cast("string").alias("item")).distinct().groupBy("k").agg(F.sort_array(F.collect_set("item")).alias("items"), F.count("*").alias("n_items"))
+        pairs = tmp.keep(rarest_pairs(items, index), "pairs")
+        n_pairs = pairs.count()
+        close = near(index, pairs, n_pairs).select("k", "first", "second").distinct().join(small(pairs, n_pairs), ["first", "second"])
+        close = close.select("k", F.col("item_id").cast("string").alias("item")).distinct().groupBy("k").agg(F.count("*").alias("n_near"))
+        rows = index.where(is_row()).select("k", "doc_id", "n_words")
+        rows = rows.join(hit.join(which, "k").join(close, "k", "full"), "k", "left").withColumn("n_hit", F.coalesce("n_hit", F.lit(0).cast("bigint")))
+        ids = F.array_join(F.coalesce("items", F.array().cast("array<string>")), ",")
+        judged = rows.select(
+            "k", "doc_id", "n_words", "n_hit", F.coalesce("n_items", F.lit(0).cast("bigint")).alias("n_items"),
+            F.sha2(ids.cast("binary"), 256).alias("items_sha256"), ((F.col("n_hit") > 0) & (SHARE * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"),
+            F.coalesce("n_near", F.lit(0).cast("bigint")).alias("n_near"),
+        )
+        return materialise(judged, "contamination")
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents that are not contaminated, with all their columns."""
-    bad = contamination(docs, benchmark).where("contaminated").select(F.col("k").alias("__k")).distinct()
-    key = F.xxhash64(docs["doc_id"], docs["text"])
-    return docs.join(bad, key == F.col("__k"), "left_anti")
-
-
-def near(index: DataFrame, first: str, second: str, within: int) -> DataFrame:
-    """Proximity: (k, doc_id, pos, other) where `second` stands at most `within` words from `first`, either side."""
-    a = index.where(F.col("term") == F.xxhash64(F.lit(first))).select("k", "doc_id", "pos", F.floor(F.col("pos") / within).alias("cell"))
-    b = index.where(F.col("term") == F.xxhash64(F.lit(second))).select("k", F.col("pos").alias("other"))
-    b = b.withColumn("cell", F.explode(F.array(*(F.floor(F.col("other") / within) + i for i in (-1, 0, 1)))))
-    return a.join(b, ["k", "cell"]).where((F.abs(F.col("pos") - F.col("other")) <= within) & (F.col("pos") != F.col("other"))).select("k", "doc_id", "pos", "other").distinct()
+    bad = contamination(docs, benchmark).where("contaminated").select("k").distinct()
+    return bloom.without(docs, materialise(bad, "contaminated"), F.xxhash64("doc_id", "text"), "k")

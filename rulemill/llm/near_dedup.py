@@ -14,8 +14,9 @@ Shingles are compared as 64-bit hashes of full sets. With 40 bands of 6 a pair o
 5e-6, one of 0.85 with 1e-8.
 
 Defined results: null texts and texts without words have an empty set, are linked with nothing and kept; a text of one word is one shingle;
-rows that share a doc_id are taken for the same document, and rows without one are kept; an empty table gives no rows; extra columns are ignored by
-near_duplicates and carried by drop_near_duplicates.
+rows that share a doc_id are one document, linked with whatever one of its texts is linked with, and each row has the size of its own set; rows
+without a doc_id have no component and are kept; an empty table gives no rows; extra columns are ignored by near_duplicates and carried by
+drop_near_duplicates, which keeps of the rows of one doc_id that with the smallest text, then the smallest hash of its columns.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulemill.llm import bloom
-from rulemill.llm.common import materialise
+from rulemill.llm.common import Scratch, materialise
 from rulemill.llm.components import connected
 
 BANDS, ROWS = 40, 6
@@ -38,6 +39,8 @@ SPACE_BITS = 20
 #: Linked from 80 shared of 100 united shingles on.
 SHARED, UNITED = 80, 100
 PIVOTS = 1
+#: Buckets of more members than HOT are spread over SALTS parts when they meet what is known of the bucket.
+HOT, SALTS = 1000, 64
 SEED = 20_011
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 #: Odd multipliers of the mixing steps.
@@ -87,39 +90,49 @@ def band_keys(sig: np.ndarray) -> np.ndarray:
     return keys.view(np.int64)
 
 
+def class_of(shingles: np.ndarray) -> int | None:
+    """64 bits of a digest of the set; none for an empty one."""
+    return int.from_bytes(hashlib.blake2b(shingles.tobytes(), digest_size=8).digest(), "little", signed=True) if len(shingles) else None
+
+
 def signatures(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_shingles, digest: of the set, null if empty; bands)."""
+    """(doc_id, n_shingles, class: of equal sets, null if empty; bands)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            counts, digests, bands = [], [], []
+            counts, classes, bands = [], [], []
             for text in batch.column("text"):
                 s = shingle_set(text.as_py())
                 counts.append(len(s))
-                digests.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
+                classes.append(class_of(s))
                 bands.append(band_keys(signature(s)) if len(s) else [])
-            arrays = [batch.column("doc_id"), pa.array(counts, pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n_shingles", "digest", "bands"])
+            arrays = [batch.column("doc_id"), pa.array(counts, pa.int64()), pa.array(classes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n_shingles", "class", "bands"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, n_shingles bigint, digest binary, bands array<bigint>")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, n_shingles bigint, class bigint, bands array<bigint>")
 
 
 def full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """(id, shingles: packed set) of the documents whose doc_id is in ids; a bounded filter spares the others the shuffle."""
+    """(id, least, shingles: packed set) of the classes (id, least: a doc_id that has it); a bounded filter spares the other documents the shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [shingle_set(t.as_py()).tobytes() for t in batch.column("text")]
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(sets, pa.binary())], ["id", "shingles"])
+            found = []
+            for i, least, text in zip(batch.column("id"), batch.column("least"), batch.column("text"), strict=True):
+                s = shingle_set(text.as_py())
+                if class_of(s) == i.as_py():  # another text of that doc_id is of another class
+                    found.append((i.as_py(), least.as_py(), s.tobytes()))
+            columns = list(zip(*found, strict=True)) or [[], [], []]
+            yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.binary())], ["id", "least", "shingles"])
 
-    blocks = bloom.blocks_for(ids.count())
-    rows = docs.select(F.col("doc_id").cast("bigint").alias("id"), "text")
-    rows = bloom.possible(rows, "id", bloom.build(ids, "id", blocks), blocks).join(ids, "id", "left_semi")
-    return rows.mapInArrow(run, "id bigint, shingles binary").dropDuplicates(["id"])
+    rows = docs.select(F.col("doc_id").cast("bigint").alias("least"), "text")
+    rows = bloom.Filter(ids, "least").possible(rows, "least").join(ids, "least")
+    return rows.select("id", "least", "text").mapInArrow(run, "id bigint, least bigint, shingles binary").dropDuplicates(["id"])
 
 
 def compare(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """(a, b, shared, united) of each pair (a, b), on full sets."""
+    """(a, b, least_a, least_b, shared, united) of each pair (a, b) of classes, on full sets."""
+    carried = ["a", "b", "least_a", "least_b"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -131,11 +144,12 @@ def compare(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 both = int((q[np.minimum(np.searchsorted(q, p), len(q) - 1)] == p).sum()) if len(p) else 0
                 shared.append(both)
                 united.append(len(p) + len(q) - both)
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(shared, pa.int64()), pa.array(united, pa.int64())], ["a", "b", "shared", "united"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in carried), pa.array(shared, pa.int64()), pa.array(united, pa.int64())], [*carried, "shared", "united"])
 
-    rows = pairs.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("x")), "a")
-    rows = rows.join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("y")), "b")
-    return rows.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint, shared bigint, united bigint")
+    rows = pairs
+    for side, name in (("a", "x"), ("b", "y")):
+        rows = rows.join(sets.select(F.col("id").alias(side), F.col("least").alias(f"least_{side}"), F.col("shingles").alias(name)), side)
+    return rows.select(*carried, "x", "y").mapInArrow(run, ", ".join(f"{c} bigint" for c in [*carried, "shared", "united"]))
 
 
 def _fit(n: str, m: str):
@@ -147,7 +161,14 @@ def _pairs(rows: DataFrame) -> DataFrame:
     return rows.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def prefix_pairs(rows: DataFrame, sets: DataFrame) -> DataFrame:
+def spread(rows: DataFrame, by_key: DataFrame) -> DataFrame:
+    """rows (key, id, members, ...) joined with by_key (key, members, ...), which has one row for each key: rows of a large bucket meet copies of it in many tasks."""
+    hot = lambda then: F.when(F.col("members") > HOT, then).otherwise(0)
+    copies = by_key.withColumn("salt", F.explode(F.sequence(F.lit(0), hot(SALTS - 1)))).drop("members")
+    return rows.withColumn("salt", hot(F.pmod(F.xxhash64("id"), F.lit(SALTS))).cast("int")).join(copies, ["key", "salt"]).drop("salt")
+
+
+def prefix_pairs(rows: DataFrame, sets: DataFrame, tmp: Scratch) -> DataFrame:
     """Pairs (a, b) of rows (id, n, root) of different roots that can have a similarity of 0.8: exact prefix and position filtering.
 
     With shingles ordered from the rarest, two such sets share one of the first n - ceil(0.8 n) + 1 of either. Texts that have only a
@@ -162,70 +183,82 @@ def prefix_pairs(rows: DataFrame, sets: DataFrame) -> DataFrame:
 
     ids = rows.select("id")
     whole = sets.join(ids, "id", "left_semi").mapInArrow(run, "id bigint, s array<bigint>").select("id", F.explode("s").alias("s"))
-    whole = materialise(whole, "open-shingles")
+    whole = tmp.keep(whole, "open-shingles")
     counted = whole.join(whole.groupBy("s").agg(F.count("*").alias("c")), "s")
     first = F.col("n") - F.ceil(F.col("n") * SHARED / UNITED) + 1
     ordered = counted.groupBy("id").agg(F.sort_array(F.collect_list(F.struct("c", "s"))).alias("o")).join(rows, "id")
-    prefix = materialise(ordered.select("id", "n", "root", F.posexplode(F.slice("o.s", F.lit(1), first.cast("int"))).alias("i", "s")), "prefixes")
+    prefix = tmp.keep(ordered.select("id", "n", "root", F.posexplode(F.slice("o.s", F.lit(1), first.cast("int"))).alias("i", "s")), "prefixes")
     other = prefix.select("s", *(F.col(c).alias(f"{c}2") for c in ("id", "n", "root", "i")))
     enough = F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) * (UNITED + SHARED) >= (F.col("n") + F.col("n2")) * SHARED  # places count from 0
     return prefix.join(other, "s").where((F.col("id") < F.col("id2")) & (F.col("root") != F.col("root2")) & enough).select(F.col("id").alias("a"), F.col("id2").alias("b"))
 
 
-def class_roots(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """(node, root) of the classes (id, n_shingles, bands) that belong together; root is the smallest id."""
-    keys = classes.select("id", F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
+def class_roots(docs: DataFrame, classes: DataFrame, same: DataFrame, tmp: Scratch) -> DataFrame:
+    """(node, root) of the doc_ids that belong together, root being the smallest. classes: (id, least, n, bands); same: links (a, b) that are known."""
+    keys = classes.select("id", "least", "n", F.explode("bands").alias("key"))
     shared = keys.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
-    members = materialise(keys.join(shared, "key").select("key", "id", "n", "members"), "buckets")
+    members = tmp.keep(keys.join(shared, "key").select("key", "id", "least", "n", "members"), "buckets")
     # the centre of a group shares the most buckets with the most others: it leads
     centre = members.groupBy("id").agg(F.sum("members").alias("shares"))
-    leads = members.join(centre, "id").groupBy("key").agg(F.max(F.struct("shares", "id", "n")).alias("lead"))
-    members = materialise(members.join(leads, "key").select("key", "id", "n", F.col("lead.id").alias("lead_id"), F.col("lead.n").alias("lead_n"), "members"), "buckets")
-    sets = materialise(full_sets(docs, members.select("id").distinct()), "sets")
-    lead = _fit("n", "lead_n") & (F.col("id") != F.col("lead_id"))
-    tested = materialise(compare(_pairs(members.where(lead).select(F.col("id").alias("a"), F.col("lead_id").alias("b"))), sets), "compared")
-    linked = F.col("shared") * UNITED >= F.col("united") * SHARED
-    links = tested.where(linked).select("a", "b")
-    roots = connected(links)
-    larger = members.where("members > 2").drop("members")  # in smaller ones all is compared
+    leads = members.join(centre, "id").groupBy("key").agg(F.max(F.struct("shares", "id", "n")).alias("lead"), F.max("members").alias("members"))
+    led = spread(members, leads).where(_fit("n", "lead.n") & (F.col("id") != F.col("lead.id")))
+    pairs = tmp.keep(_pairs(led.select(F.col("id").alias("a"), F.col("lead.id").alias("b"))), "pairs")
+    sets = tmp.keep(full_sets(docs, members.select("id", "least").distinct()), "sets")
+    tested = tmp.keep(compare(pairs, sets), "compared")
+    linked = lambda t: t.where(F.col("shared") * UNITED >= F.col("united") * SHARED).select(F.col("least_a").alias("a"), F.col("least_b").alias("b"))
+    links = same.unionByName(linked(tested))
+    roots = connected(links, tmp)
+    larger = members.where("members > 2")  # in smaller ones all is compared
     for turn in range(PIVOTS + 1):
-        placed = larger.join(roots, larger["id"] == roots["node"], "left").select("key", "id", "n", F.coalesce("root", "id").alias("root"))
-        mixed = placed.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), F.min(F.struct(F.xxhash64("id", F.lit(turn)).alias("h"), "id", "n", "root")).alias("pivot")).where("r1 < r2")
-        open_ = materialise(placed.join(mixed.select("key", "pivot"), "key"), "open-buckets")
+        placed = larger.join(roots, larger["least"] == roots["node"], "left").select("key", "id", "n", "members", F.coalesce("root", "least").alias("root"))
+        pivot = F.min(F.struct(F.xxhash64("id", F.lit(turn)).alias("h"), "id", "n", "root")).alias("pivot")
+        mixed = placed.groupBy("key").agg(F.min("root").alias("r1"), F.max("root").alias("r2"), pivot, F.max("members").alias("members")).where("r1 < r2")
+        open_ = tmp.keep(spread(placed, mixed.select("key", "members", "pivot")), "open-buckets")
         if open_.isEmpty():
             break
         if turn < PIVOTS:
             pairs = open_.where(_fit("n", "pivot.n") & (F.col("root") != F.col("pivot.root"))).select(F.col("id").alias("a"), F.col("pivot.id").alias("b"))
         else:  # whatever is left across components
-            pairs = prefix_pairs(open_.select("id", "n", "root").distinct(), sets)
-        pairs = materialise(_pairs(pairs).join(tested.select("a", "b"), ["a", "b"], "left_anti"), "pairs")
+            pairs = prefix_pairs(open_.select("id", "n", "root").distinct(), sets, tmp)
+        pairs = tmp.keep(_pairs(pairs).join(tested.select("a", "b"), ["a", "b"], "left_anti"), "pairs")
         if not pairs.isEmpty():
-            found = materialise(compare(pairs, sets), "compared")
+            found = tmp.keep(compare(pairs, sets), "compared")
             tested = tested.unionByName(found)
-            more = found.where(linked).select("a", "b")
+            more = linked(found)
             if not more.isEmpty():
                 links = links.unionByName(more)
-                roots = connected(links)
+                roots = connected(links, tmp)
     return roots
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept)."""
-    base = materialise(signatures(docs), "signatures")
-    classes = base.where("digest is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.any_value("n_shingles").alias("n_shingles"), F.any_value("bands").alias("bands"))
-    classes = materialise(classes, "classes")
-    roots = class_roots(docs, classes)
-    classes = classes.join(roots, classes["id"] == roots["node"], "left").select("digest", F.coalesce("root", "id").alias("root"))
-    rows = base.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left")
-    component = F.coalesce("root", "doc_id")
-    return rows.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
+    with Scratch(docs.sparkSession, "near-dedup") as tmp:
+        base = tmp.keep(signatures(docs), "signatures")
+        named = base.where("class is not null and doc_id is not null")
+        classes = named.groupBy(F.col("class").alias("id")).agg(F.min("doc_id").alias("least"), F.any_value("n_shingles").alias("n"), F.any_value("bands").alias("bands"))
+        classes = tmp.keep(classes, "classes")
+        several = named.groupBy("doc_id").agg(F.min("class").alias("c1"), F.max("class").alias("c2")).where("c1 < c2").select("doc_id")
+        texts = named.join(several, "doc_id", "left_semi").select("doc_id", F.col("class").alias("id")).distinct().join(classes.select("id", "least"), "id")
+        same = texts.select(F.col("doc_id").alias("a"), F.col("least").alias("b"))
+        roots = class_roots(docs, classes, tmp.keep(same, "same"), tmp)
+        classes = classes.join(roots, classes["least"] == roots["node"], "left").select(F.col("id").alias("class"), F.coalesce("root", "least").alias("root"))
+        rows = base.select("doc_id", "n_shingles", "class").join(classes, "class", "left")
+        component = F.when(F.col("doc_id").isNotNull(), F.coalesce("root", "doc_id"))
+        kept = F.coalesce(F.col("doc_id") == component, F.lit(True))
+        return materialise(rows.select("doc_id", "n_shingles", component.alias("component_id"), kept.alias("kept")), "near-duplicates")
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
-    """The documents that are kept, one row of each, with all their columns."""
-    kept = materialise(near_duplicates(docs).where("kept").groupBy("doc_id").count(), "kept")
-    once = docs.join(kept.where("count = 1").select("doc_id"), "doc_id", "left_semi").unionByName(docs.where("doc_id is null"))
-    again = kept.where("count > 1").select("doc_id")
-    if not again.isEmpty():
-        once = once.unionByName(docs.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
-    return once.select(*docs.columns)
+    """The documents that are kept, one row of each, with all their columns. Only documents that the filters cannot clear are moved."""
+    found = near_duplicates(docs).where("doc_id is not null")
+    counted = found.groupBy("doc_id").agg(F.count("*").alias("n"), F.max("kept").alias("kept"))
+    gone = materialise(counted.where("n > 1 OR NOT kept").select("doc_id", (F.col("n") > 1).alias("again"), "kept"), "not-single")
+    key = F.col("doc_id").cast("bigint")
+    once = bloom.without(docs, gone.select("doc_id"), key, "doc_id")
+    again = gone.where("again AND kept").select(F.col("doc_id").alias("__again"))
+    if again.isEmpty():
+        return once
+    rows = bloom.Filter(again, "__again").possible(docs, key).join(again, key == F.col("__again"))
+    row, order = F.struct(*(F.col(f"`{c}`") for c in docs.columns)), F.struct("text", F.xxhash64(*(F.col(f"`{c}`") for c in docs.columns)))
+    return once.unionByName(rows.groupBy("__again").agg(F.min_by(row, order).alias("row")).select("row.*"))

@@ -28,6 +28,8 @@ WITH u AS (
   SELECT *, regexp_replace(host, '^(?:www|m)\\.', '') || regexp_replace(path, '(?:/|\\.html)$', '') AS canonical_url,
          list_has_any(string_split(host, '.'), ['casino-win', 'free-bets', 'cheap-pills']) AS spam
   FROM u
+), listed AS (
+  SELECT DISTINCT canonical_url FROM c WHERE canonical_url <> '' AND (spam OR starts_with(md5(canonical_url), '0'))
 ), r(rhost, rpath, verdict) AS (
   VALUES ('com', '/en/', 'block'), ('example.com', '/en/7', 'allow'), ('net', '/de/', 'block'),
          ('example.net', '/de/8', 'allow'), ('org', '/es/', 'block')
@@ -37,7 +39,7 @@ WITH u AS (
   GROUP BY ALL
 )
 SELECT c.page_id, c.host, c.path, rule,
-       coalesce(rv, CASE WHEN canonical_url IN (SELECT canonical_url FROM c WHERE spam) THEN 'block' ELSE 'allow' END) AS verdict
+       coalesce(rv, CASE WHEN canonical_url IN (SELECT canonical_url FROM listed) THEN 'block' ELSE 'allow' END) AS verdict
 FROM c LEFT JOIN fit ON c.page_id = fit.page_id AND c.host = fit.host AND c.path = fit.path
 """
 
@@ -84,9 +86,20 @@ HITS = r"""
 
 ORACLE["op6_decontaminate"] = f"""
 WITH {HITS.format(docs="documents")}
+, places AS (SELECT k, unnest(w) AS word, generate_subscripts(w, 1) AS pos FROM d_words
+), frequency AS (SELECT word, count(*) AS c FROM places GROUP BY 1
+), rare AS (
+  SELECT item_id, w, word, row_number() OVER (PARTITION BY item_id, w ORDER BY coalesce(c, 0), word) AS r, coalesce(c, 0) AS c
+  FROM (SELECT DISTINCT item_id, w, unnest(w) AS word FROM i_words) LEFT JOIN frequency USING (word)
+), pairs AS (
+  SELECT a.item_id, a.word AS first, b.word AS second FROM rare a JOIN rare b ON a.item_id IS NOT DISTINCT FROM b.item_id AND a.w = b.w AND a.r = 1 AND b.r = 2 WHERE a.c > 0
+), close AS (
+  SELECT a.k, count(DISTINCT coalesce(item_id::VARCHAR, ''))::BIGINT AS n_near
+  FROM places a JOIN pairs ON a.word = first JOIN places b ON b.k = a.k AND b.word = second AND abs(a.pos - b.pos) <= 5 GROUP BY 1
+)
 SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256,
-       coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
-FROM d_words LEFT JOIN hit USING (k) LEFT JOIN ids USING (k)
+       coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated, coalesce(n_near, 0) AS n_near
+FROM d_words LEFT JOIN hit USING (k) LEFT JOIN ids USING (k) LEFT JOIN close USING (k)
 """
 
 ORACLE["op7_near_dedup"] = r"""

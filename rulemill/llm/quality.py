@@ -1,7 +1,7 @@
 """Quality rules under weak supervision.
 
 Rules vote good (1), bad (-1) or abstain (0) on each text. Expectation-maximisation over the counts of vote patterns
-(at most 3 ** rules of them, whatever the corpus) estimates how accurate each rule is on good and on bad texts, and the share of good ones, without labels, from the texts that pass the base limits; a
+(at most 3 ** 10 of them for ten rules, whatever the corpus) estimates how accurate each rule is on good and on bad texts, and the share of good ones, without labels, from the texts that pass the base limits; a
 text stays if the base limits hold and its posterior probability of being good is at least one half. So one strict rule
 cannot reject what the accurate ones approve. All features are column expressions within one row: no shuffle but
 that of the pattern counts.
@@ -17,7 +17,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rulemill.llm.common import SPACE, materialise
+from rulemill.llm import bloom
+from rulemill.llm.common import SPACE, Scratch, materialise
 
 #: ASCII punctuation; a word of nothing else is bare.
 BARE = r"[\x21-\x2F\x3A-\x40\x5B-\x60\x7B-\x7E]"
@@ -124,12 +125,13 @@ def update_sql() -> dict[str, str]:
 
 def estimate(votes: DataFrame, rounds: int = ROUNDS) -> dict[str, float]:
     """Estimates by name, by expectation-maximisation on the counts of vote patterns."""
-    patterns = materialise(votes.groupBy(*(f"vote_{r}" for r in RULES)).agg(F.count("*").alias("n")), "vote-patterns")
-    now = starting()
-    for _ in range(rounds):
-        step = patterns.withColumn("p", F.expr(posterior_sql(lambda e: f"{now[e]!r}D")))
-        got = step.agg(*(F.expr(v).alias(k) for k, v in update_sql().items())).first().asDict()
-        now = {k: now[k] if got[k] is None else got[k] for k in now}
+    with Scratch(votes.sparkSession, "vote-patterns") as tmp:
+        patterns = tmp.keep(votes.groupBy(*(f"vote_{r}" for r in RULES)).agg(F.count("*").alias("n")), "counts")
+        now = starting()
+        for _ in range(rounds):
+            step = patterns.withColumn("p", F.expr(posterior_sql(lambda e: f"{now[e]!r}D")))
+            got = step.agg(*(F.expr(v).alias(k) for k, v in update_sql().items())).first().asDict()
+            now = {k: now[k] if got[k] is None else got[k] for k in now}
     return now
 
 
@@ -149,8 +151,10 @@ def quality_verdicts(docs: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
-    """The documents that are kept, with all their columns."""
-    return judged(docs, [F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")]).where("kept").select("row.*")
+    """The documents that are kept, with all their columns. Verdicts are stored by a hash of the text; no text is stored or moved but those that may be rejected."""
+    text = F.xxhash64("text")  # a verdict depends on the text alone
+    rejected = materialise(judged(docs, [text.alias("k")]).where("NOT kept").select("k").distinct(), "rejected")
+    return bloom.without(docs, rejected, text, "k")
 
 
 def expected_sql() -> str:

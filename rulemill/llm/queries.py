@@ -16,8 +16,9 @@ URL_RULES = [
     url_filter.Rule("example.net", "/de/8", False),
     url_filter.Rule("org", "/es/", True),
 ]
-#: Host labels whose pages make up the list of blocked canonical URLs.
-SPAM_LABELS = ["casino-win", "free-bets", "cheap-pills"]
+#: The list of blocked canonical URLs: all pages of hosts with these labels, and those whose canonical URL has an MD5 that begins so (a
+#: stand-in for a list of single pages, one in sixteen; it blocks every spelling of a page, not only the one listed).
+SPAM_LABELS, LISTED_MD5 = ["casino-win", "free-bets", "cheap-pills"], "0"
 
 
 def rank_file() -> str:
@@ -61,10 +62,11 @@ def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def listed_urls(pages: DataFrame) -> DataFrame:
-    """The list of the url query: canonical URLs of the pages on spam hosts."""
+    """The list of the url query, see SPAM_LABELS."""
     host, path = url_filter.host_of(F.col("url")), url_filter.path_of(F.col("url"))
     spam = F.arrays_overlap(F.split(host, r"\."), F.array(*map(F.lit, SPAM_LABELS)))
-    return pages.where(spam).select(url_filter.canonical(host, path).alias("canonical_url"))
+    rows = pages.select(url_filter.canonical(host, path).alias("canonical_url"), spam.alias("spam")).where("canonical_url <> ''")
+    return rows.where(F.col("spam") | F.md5(F.col("canonical_url").cast("binary")).startswith(LISTED_MD5)).select("canonical_url")
 
 
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,6 +37,8 @@ WORD_TEXTS, SUBWORD_TEXTS = 2, 3
 #: Passes over the words, words of a step, and the first rate; rates fall linearly and adapt to each embedding.
 PASSES, BATCH, RATE = 25, 256, 0.3
 WORST, FOLDS = 3, 3
+#: A reading that hardly varies in the sample is not scaled up to look as if it did.
+LEAST_SPREAD = 0.5
 CACHE = 200_000
 WORD = re.compile(r"\w+").findall
 #: A run of characters longer than LONGEST is cut into pieces of that length, OVERLAP of it shared with the piece before; each counts as a word.
@@ -162,7 +164,7 @@ def _embed(known: list[tuple[str, int]], rng: np.random.Generator) -> Model:
 def _logistic(x: np.ndarray, y: np.ndarray, share: float) -> tuple[np.ndarray, float]:
     """Weights and shift of a ridge logistic regression, by Newton steps on standardised readings; classes weigh as in all rows."""
     weight = np.where(y > 0, share / y.mean(), (1 - share) / (1 - y.mean()))
-    centre, spread = x.mean(0), x.std(0) + 1e-9
+    centre, spread = x.mean(0), np.maximum(x.std(0), LEAST_SPREAD)
     design = np.c_[(x - centre) / spread, np.ones(len(x))]
     w, ridge = np.zeros(design.shape[1]), np.diag([1.0] * x.shape[1] + [1e-6])
     for _ in range(30):

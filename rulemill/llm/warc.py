@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulemill.llm.common import materialise, scratch_path
+from rulemill.llm.common import delete, materialise, scratch_path
 
 REVISIT_BYTES = 100
 ROLL_BYTES = 64 << 20
@@ -133,7 +133,7 @@ def write_monolithic(records: DataFrame, folder: str, level: int = 1) -> DataFra
 
 
 def normalise(manifest: DataFrame, folder: str, level: int = 6) -> DataFrame:
-    """Rewrites each archive with a gzip member for each record and a sidecar index; returns the index rows."""
+    """Rewrites each archive with a gzip member for each record and a sidecar index beside it; returns the manifest of the new archives."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, base = _store(folder)
@@ -141,18 +141,32 @@ def normalise(manifest: DataFrame, folder: str, level: int = 6) -> DataFrame:
         for batch in batches:
             for path in batch.column("path").to_pylist():
                 source, inner = _store(path)
-                name, rows, at = f"{uuid.uuid4().hex}.warc.gz", [], 0
-                with source.open_input_stream(inner, compression=None) as f, fs.open_output_stream(f"{base}/{name}", compression=None) as out:
+                name, at, n = f"{uuid.uuid4().hex}.warc.gz", 0, 0
+                with source.open_input_stream(inner, compression=None) as f, fs.open_output_stream(f"{base}/{name}", compression=None) as out, fs.open_output_stream(f"{base}/{name}.idx", compression=None) as side:
                     for raw, head in split_records(inflate(f)):
                         z = zlib.compressobj(level, wbits=31)
                         member = z.compress(raw) + z.flush()
                         out.write(member)
-                        rows.append((f"{folder}/{name}", at, len(member), head.get("warc-record-id", ""), head.get("warc-type", "")))
-                        at += len(member)
-                with fs.open_output_stream(f"{base}/{name}.idx", compression=None) as side:
-                    side.write("".join(f"{o} {n} {i} {t}\n" for _, o, n, i, t in rows).encode())
-                kinds = (pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
-                yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kinds[k]) for k in range(5)], ["path", "offset", "length", "record_id", "record_type"])
+                        side.write(f"{at} {len(member)} {head.get('warc-record-id', '')} {head.get('warc-type', '')}\n".encode())
+                        at, n = at + len(member), n + 1
+                yield pa.RecordBatch.from_arrays([pa.array([f"{folder}/{name}"]), pa.array([n], pa.int64())], ["path", "records"])
+
+    return manifest.mapInArrow(run, MANIFEST)
+
+
+def read_index(manifest: DataFrame) -> DataFrame:
+    """(path, offset, length, record_id, record_type) of every record, from the sidecar of each archive. A sidecar that lists fewer or more records than its archive has is an error."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for path, n in zip(batch.column("path").to_pylist(), batch.column("records").to_pylist(), strict=True):
+                fs, inner = _store(path)
+                with fs.open_input_stream(f"{inner}.idx", compression=None) as f:
+                    rows = [line.split(" ") for line in f.read().decode().splitlines()]
+                if len(rows) != n:
+                    raise ValueError(f"{path}.idx lists {len(rows)} records of {n}")
+                columns = [pa.array([path] * n), *(pa.array([int(r[i]) for r in rows], pa.int64()) for i in (0, 1)), *(pa.array([r[i] for r in rows], pa.string()) for i in (2, 3))]
+                yield pa.RecordBatch.from_arrays(columns, ["path", "offset", "length", "record_id", "record_type"])
 
     return manifest.mapInArrow(run, INDEX)
 
@@ -193,9 +207,10 @@ def with_first(pages: DataFrame) -> DataFrame:
 
 
 def archive_round_trip(pages: DataFrame) -> DataFrame:
-    """Write pages as monolithic archives, normalise them, and read every record back through the index."""
+    """Write pages as monolithic archives, normalise them, and read every record back through the sidecar indexes."""
     folder = scratch_path(pages.sparkSession, "warc")
     manifest = materialise(write_monolithic(with_first(pages), f"{folder}/raw"), "warc-manifest")
     files = max(1, manifest.count())
-    index = materialise(normalise(manifest.repartition(files, "path"), f"{folder}/members"), "warc-index")
-    return read_records(index)
+    members = materialise(normalise(manifest.repartition(files, "path"), f"{folder}/members"), "warc-members")
+    delete(pages.sparkSession, f"{folder}/raw")
+    return read_records(read_index(members.repartition(files, "path")))

@@ -11,6 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from rulemill.llm.common import Scratch
 from rulemill.llm import byte_bpe, chat_collapse, decontaminate, near_dedup, quality, queries, sanitize, sharding, toxicity, url_filter, warc
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, k string, kept string, spans string"
@@ -145,8 +146,7 @@ def test_revealing_terms_go(spark):
 
 
 def flagged(spark, texts):
-    rows = sanitize.with_spans(docs(spark, texts), ["doc_id"])
-    return {(r["term"], r["action"]) for r in sanitize.revealing_terms(rows, docs(spark, texts)).collect()}
+    return {(r["term"], r["action"]) for r in sanitize.revealing_terms(docs(spark, texts)).collect()}
 
 
 def test_copies_leave_the_revealing_terms_unchanged(spark):
@@ -180,7 +180,8 @@ def test_warc_members_and_index(spark, tmp_path):
     html = ["<p>é</p>" * 30, None, "x", "<p>é</p>" * 30, "y\r\n\r\nWARC/1.1"]
     pages = spark.createDataFrame([(i, f"http://h/{i}\n", h, "x") for i, h in enumerate(html)], "page_id long, url string, html string, digest string")
     raw = warc.write_monolithic(warc.with_first(pages), f"{tmp_path}/raw").collect()
-    index = warc.normalise(spark.createDataFrame(raw), f"{tmp_path}/members").collect()
+    members = spark.createDataFrame(warc.normalise(spark.createDataFrame(raw), f"{tmp_path}/members").collect())
+    index = warc.read_index(members).collect()
     assert len(index) == 5
     whole = {r["path"]: open(r["path"], "rb").read() for r in index}
     for r in index:  # a member is a gzip file of its own, and the sidecar lists it
@@ -215,8 +216,10 @@ def test_only_maximal_conversations_stay(spark):
 def test_phrases_and_proximity(spark):
     d = docs(spark, ["the quick brown fox jumps over the lazy dog", "fox the quick dog", None])
     terms = spark.createDataFrame([("quick",), ("fox",), ("dog",)], "word string")
-    index = decontaminate.build_index(d, terms, 3)
-    assert sorted((r["doc_id"], r["pos"], r["other"]) for r in decontaminate.near(index, "quick", "fox", 2).collect()) == [(0, 2, 4), (1, 3, 1)]
+    with Scratch(spark, "test") as tmp:
+        index = decontaminate.build_index(d, terms, 3, tmp)
+        pair = spark.sql("SELECT xxhash64('quick') AS first, xxhash64('fox') AS second")
+        assert sorted((r["pos"], r["other"]) for r in decontaminate.near(index, pair, 1, 2).collect()) == [(2, 4), (3, 1)]
 
 
 def test_toxicity_learns_subwords():
