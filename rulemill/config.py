@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, replace
 from decimal import Decimal
 from fractions import Fraction
+from itertools import count
 from math import ceil, floor
 
 
@@ -16,7 +18,8 @@ class MiningConfig:
     min_confidence: Decimal | str = "0.5"
     support_cmp: str = "gt"
     confidence_cmp: str = "ge"
-    max_len: int = 32
+    #: The longest set to look for; None mines until a level is empty.
+    max_len: int | None = None
     prune: str = "semi_chain"
     #: Candidate tables are broadcast up to this many rows; beyond it the same joins shuffle.
     broadcast_rows: int = 1_000_000
@@ -32,5 +35,9 @@ class MiningConfig:
         left, right = both * share.denominator, antecedent * share.numerator
         return left >= right if self.confidence_cmp == "ge" else left > right
 
+    def lengths(self, first: int = 2) -> Iterator[int]:
+        """Set sizes from `first` on, up to max_len if there is one."""
+        return iter(range(first, self.max_len + 1)) if self.max_len else count(first)
+
     def but(self, **changes) -> MiningConfig:
         return replace(self, **changes)

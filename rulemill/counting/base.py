@@ -11,6 +11,7 @@ from rulemill.config import MiningConfig
 from rulemill.functions.primitives import gather
 from rulemill.model import cols
 from rulemill.plans.lattice import bounded
+from rulemill.session import Scratch, materialise
 
 
 @dataclass
@@ -24,6 +25,11 @@ class Prepared:
     n_rows: int = 0
     filtered: bool = True
     state: dict = field(default_factory=dict)
+    #: Where counters store what lives as long as the run.
+    tmp: Scratch | None = None
+
+    def keep(self, df: DataFrame, label: str) -> DataFrame:
+        return self.tmp.keep(df, label) if self.tmp else materialise(df, label)
 
     def side(self, name: str) -> DataFrame:
         """The rows with the item column renamed, for self-joins."""
@@ -50,11 +56,12 @@ class Counter:
     def count(self, p: Prepared, k: int, candidates: DataFrame | None, n: int | None) -> DataFrame:
         raise NotImplementedError
 
-    def keep(self, p: Prepared, k: int, frequent: DataFrame) -> None:
-        """Called with F_k after each pass."""
+    def keep(self, p: Prepared, k: int, frequent: DataFrame, n: int) -> None:
+        """Called with F_k and its size after each pass."""
 
     def close(self, p: Prepared) -> None:
-        """Drop what was stored."""
+        """Drop the state; its tables lie in p.tmp, which goes with the run."""
+        p.state.clear()
 
 
 def pairs_by_self_join(p: Prepared) -> DataFrame:

@@ -9,7 +9,6 @@ from pyspark.sql import functions as F
 
 from rulemill.counting.base import Counter, Prepared, pairs_by_self_join, tally
 from rulemill.model import cols
-from rulemill.session import materialise
 
 
 class MultiwayJoin(Counter):
@@ -43,7 +42,7 @@ class ParentPair(Counter):
         p.state["ids"] = None  # of single items the code itself
 
     def count(self, p: Prepared, k: int, candidates: DataFrame, n: int | None) -> DataFrame:
-        numbered = materialise(candidates.withColumn("oid", F.monotonically_increasing_id()), "candidate-ids")
+        numbered = p.keep(candidates.withColumn("oid", F.monotonically_increasing_id()), "candidate-ids")
         if k == 2:
             parents = numbered.select("oid", *cols(2), F.col("i1").cast("bigint").alias("id1"), F.col("i2").cast("bigint").alias("id2"))
         else:
@@ -54,13 +53,13 @@ class ParentPair(Counter):
         held = p.state["held"]
         a = held.join(p.small(parents.select(F.col("oid").alias("child"), "id1", "id2"), n), F.col("oid") == F.col("id1")).select("tid", "child", "id2")
         b = held.select("tid", F.col("oid").alias("id2"))
-        now = materialise(a.join(b, ["tid", "id2"]).select("tid", F.col("child").alias("oid")), "held-sets")
+        now = p.keep(a.join(b, ["tid", "id2"]).select("tid", F.col("child").alias("oid")), "held-sets")
         p.state |= {"held": now, "ids": numbered}
         return now.groupBy("oid").agg(F.count("*").alias("cnt")).join(p.small(numbered, n), "oid").select(*cols(k), "cnt")
 
-    def keep(self, p: Prepared, k: int, frequent: DataFrame) -> None:
+    def keep(self, p: Prepared, k: int, frequent: DataFrame, n: int) -> None:
         if self.semi_filter_parents and k > 1:  # children of infrequent sets are no candidates
-            p.state["ids"] = p.state["ids"].join(F.broadcast(frequent.select(*cols(k))), cols(k), "left_semi")
+            p.state["ids"] = p.state["ids"].join(p.small(frequent.select(*cols(k)), n), cols(k), "left_semi")
             p.state["held"] = p.state["held"].join(p.state["ids"].select("oid"), "oid", "left_semi")
 
 

@@ -13,7 +13,6 @@ from pyspark.sql import functions as F
 from rulemill.counting.base import Counter, Prepared
 from rulemill.functions.primitives import dense_ids
 from rulemill.model import cols
-from rulemill.session import materialise
 
 BLOCK = 1 << 16
 
@@ -25,7 +24,7 @@ class TidList(Counter):
         self.layout, self.share_prefixes = layout, share_prefixes
 
     def prepare(self, p: Prepared) -> None:
-        ids = dense_ids(p.rows, "tid").withColumn("t", F.col("id") - 1)
+        ids = dense_ids(p.rows, "tid", keep=p.keep).withColumn("t", F.col("id") - 1)
         rows = p.rows.join(ids, "tid").select("i", "t")
         layout = self.layout
         if layout == "auto":  # words pay if a word holds more than one tid of a list on average
@@ -35,7 +34,7 @@ class TidList(Counter):
             lists = rows.groupBy("i", F.floor(F.col("t") / 64).alias("w")).agg(F.bit_or(bit).alias("list"))
         else:
             lists = rows.groupBy("i", F.floor(F.col("t") / BLOCK).alias("w")).agg(F.sort_array(F.collect_list("t")).alias("list"))
-        p.state |= {"lists": materialise(lists, "tid-lists"), "layout": layout}
+        p.state |= {"lists": p.keep(lists, "tid-lists"), "layout": layout}
 
     def _and(self, p: Prepared, a: str, b: str):
         return F.col(a).bitwiseAND(F.col(b)) if p.state["layout"] == "words" else F.array_intersect(a, b)

@@ -6,12 +6,16 @@ table functions for SQL users.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+#: Above so many items the subsets of a set are rows only, not one array.
 MAX_SUBSET_ITEMS = 20
+#: Bits of a mask that one generator lists; MASKS of them number the subsets of a set of up to 60 items.
+MASK_BITS, MASKS = 15, 4
 
 
 def k_subsets_sql(array: str, k: int, depth: int = 0) -> str:
@@ -28,15 +32,38 @@ def k_subsets(column: str, k: int) -> Column:
     return F.expr(k_subsets_sql(column, k))
 
 
+def k_subset_rows(df: DataFrame, column: str, k: int, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(carry, i1..ik): a row for each k-subset of a sorted array, position by position, so that no value holds them all."""
+    rows = df.where(F.size(column) >= k).select(*carry, F.col(column).alias("rest"))
+    for j in range(1, k + 1):
+        found = [f"i{n}" for n in range(1, j)]
+        rows = rows.select(*carry, *found, "rest", F.posexplode("rest").alias("place", f"i{j}")).where(F.col("place") + k - j < F.size("rest"))
+        rest = F.slice("rest", F.col("place") + 2, F.size("rest")).alias("rest")
+        rows = rows.select(*carry, *found, f"i{j}", *([rest] if j < k else []))
+    return rows
+
+
 def subsets_minus_one(column: str) -> Column:
     """All subsets that lack one item, in the order of the missing place."""
     return F.expr(f"transform(sequence(0, size({column}) - 1), j -> filter({column}, (x, i) -> i <> j))")
 
 
 def proper_subsets(column: str) -> Column:
-    """All proper non-empty subsets, by bit mask; null above MAX_SUBSET_ITEMS items."""
+    """All proper non-empty subsets, by bit mask, in one array; an error above MAX_SUBSET_ITEMS items, whose subsets proper_subset_rows lists."""
     masks = f"sequence(1L, shiftleft(1L, size({column})) - 2)"
-    return F.expr(f"if(size({column}) between 2 and {MAX_SUBSET_ITEMS}, transform({masks}, m -> filter({column}, (x, i) -> (shiftright(m, i) & 1) = 1)), if(size({column}) < 2, array(), null))")
+    listed = f"transform({masks}, m -> filter({column}, (x, i) -> (shiftright(m, i) & 1) = 1))"
+    return F.expr(f"if(size({column}) < 2, array(), if(size({column}) <= {MAX_SUBSET_ITEMS}, {listed}, raise_error('proper_subsets: more than {MAX_SUBSET_ITEMS} items')))")
+
+
+def proper_subset_rows(df: DataFrame, column: str, name: str) -> DataFrame:
+    """df with a row for each proper non-empty subset of `column`, as column `name`. The masks are numbered by chained generators, so rows stream; an error above MASKS * MASK_BITS items."""
+    most = MASKS * MASK_BITS
+    rows = df.where(F.size(column) > 1).withColumn("mask", F.expr(f"if(size({column}) > {most}, raise_error('proper_subset_rows: more than {most} items'), 0L)"))
+    for j in reversed(range(MASKS)):
+        last = f"shiftleft(1L, least({MASK_BITS}, greatest(0, size({column}) - {j * MASK_BITS}))) - 1"
+        rows = rows.withColumn("part", F.explode(F.expr(f"sequence(0L, {last})"))).withColumn("mask", F.expr(f"mask + shiftleft(part, {j * MASK_BITS})")).drop("part")
+    rows = rows.where(f"mask > 0 AND mask < shiftleft(1L, size({column})) - 1")
+    return rows.withColumn(name, F.expr(f"filter({column}, (x, i) -> (shiftright(mask, i) & 1) = 1)")).drop("mask")
 
 
 def intersect(a: Column, b: Column) -> Column:
@@ -61,11 +88,11 @@ def scatter(df: DataFrame, by: str, items: str, value: str) -> DataFrame:
     return df.select(by, F.explode(items).alias(value))
 
 
-def dense_ids(df: DataFrame, column: str, mode: str = "ranges") -> DataFrame:
+def dense_ids(df: DataFrame, column: str, mode: str = "ranges", keep: Callable[[DataFrame, str], DataFrame] | None = None) -> DataFrame:
     """(column, id): ids from 1 in the order of the distinct values.
 
     `ranges` sorts by range partitions, counts them, and adds the sum of the earlier counts (one row for each partition) to ranks within a
-    partition; `serial` numbers all rows in one task, as a counter over ordered rows would.
+    partition (keep stores them in a folder of the caller's); `serial` numbers all rows in one task, as a counter over ordered rows would.
     """
     values = df.select(column).distinct()
     if mode == "serial":
@@ -74,7 +101,7 @@ def dense_ids(df: DataFrame, column: str, mode: str = "ranges") -> DataFrame:
     from rulemill.session import materialise
 
     parts = values.repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), column).withColumn("part", F.spark_partition_id())
-    parts = materialise(parts, "ranges")
+    parts = (keep or materialise)(parts, "ranges")
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     starts = parts.groupBy("part").count().select("part", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("start"))
     rank = F.row_number().over(Window.partitionBy("part").orderBy(column))
@@ -94,10 +121,9 @@ class ProperSubsets:
 
     def eval(self, items: list[str]):
         items = sorted(items or [])
-        if len(items) <= MAX_SUBSET_ITEMS:
-            for n in range(1, len(items)):
-                for a in combinations(items, n):
-                    yield ",".join(a), ",".join(x for x in items if x not in a)
+        for n in range(1, len(items)):
+            for a in combinations(items, n):
+                yield ",".join(a), ",".join(x for x in items if x not in a)
 
 
 class Gather:

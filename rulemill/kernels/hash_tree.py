@@ -37,9 +37,3 @@ class HashTree:
 
     def counts(self) -> dict[tuple, int]:
         return {s: n for s, n in zip(self.sets, self.hits, strict=True) if n}
-
-
-def chunks(sets: list[tuple], limit: int) -> Iterator[list[tuple]]:
-    """Parts of at most `limit` candidates, each for one scan."""
-    for i in range(0, max(1, len(sets)), limit):
-        yield sets[i : i + limit]

@@ -41,6 +41,8 @@ class PassStats:
     s_generate: float
     s_count: float
     strategy: str
+    #: Scans of the baskets.
+    scans: int = 1
 
 
 @dataclass
@@ -52,11 +54,17 @@ class MiningResult:
     passes: list[PassStats] = field(default_factory=list)
     s_prepare: float = 0.0
     choices: list[dict] = field(default_factory=list)
+    #: Bytes of scratch tables by what they hold.
+    written: dict[str, int] = field(default_factory=dict)
 
     def itemsets(self) -> DataFrame:
         """items ARRAY, k, cnt, support: the shape at rest."""
         return merge_levels(self.levels, self.n_tx)
 
+    def listed(self) -> DataFrame:
+        """items joined by commas, len, cnt: sets of any size in three columns."""
+        return self.itemsets().select(F.array_join(F.transform("items", lambda x: x.cast("string")), ",").alias("items"), F.col("k").alias("len"), "cnt")
+
     def wide(self, width: int) -> DataFrame:
         """One row of `width` item columns for each set, padded with nulls; len, cnt."""
         return widen(self.itemsets(), width)

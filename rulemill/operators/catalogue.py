@@ -108,7 +108,7 @@ same("join_anti", "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM
 same("join_left", "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")
 same("join_right", "SELECT c_custkey, count(o_orderkey) AS n FROM orders RIGHT JOIN customer ON c_custkey = o_custkey GROUP BY c_custkey")
 same("join_full", "SELECT n_nationkey, s_suppkey FROM nation FULL JOIN supplier ON n_nationkey = s_suppkey")
-same("join_nullsafe", "SELECT count(*) AS n FROM (SELECT nullif(p_size, 1) AS x FROM part WHERE p_partkey < 50) a JOIN (SELECT nullif(p_size, 1) AS x FROM part WHERE p_partkey < 50) b ON a.x IS NOT DISTINCT FROM b.x")
+same("join_nullsafe", "SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON nullif(a.n_regionkey, 1) IS NOT DISTINCT FROM nullif(b.n_regionkey, 1)")
 @add("join_nullsafe_whole", "SELECT count(*) AS n FROM (SELECT nullif(p_size, 1) AS x FROM part) a JOIN (SELECT nullif(p_size, 1) AS x FROM part) b ON a.x IS NOT DISTINCT FROM b.x")
 def _(s, d):
     """All parts: rows of a value are counted first, so the join has a row for each value."""
@@ -193,8 +193,27 @@ for _name, _make in {
 }.items():
     add(f"agg_approx_{_name}", _CLOSE)(lambda s, d, m=_make: _approximate(m(), _PARTS(), s, d))
 add("agg_approx_percentile", _CLOSE)(lambda s, d: _approximate(F.percentile_approx("l_partkey", 0.5, 10_000), F.percentile("l_partkey", F.lit(0.5)), s, d))
-add("agg_approx_topk")(lambda s, d: table(s, d, "lineitem").agg(F.expr("approx_top_k(l_suppkey, 5)").alias("t")).select(F.inline("t")))
-add("agg_approx_cms")(lambda s, d: table(s, d, "lineitem").agg(F.length(F.count_min_sketch("l_suppkey", F.lit(0.01), F.lit(0.95), F.lit(7))).alias("bytes")))
+
+
+@add("agg_approx_topk", _CLOSE)
+def _(s, d):
+    """Whether the estimated counts of the five items are within a tenth of their own, and none of the others has a tenth more than the least of them."""
+    lines = table(s, d, "lineitem")
+    found = lines.agg(F.expr("approx_top_k(l_suppkey, 5)").alias("t")).select(F.inline("t"))
+    exact = lines.groupBy("l_suppkey").agg(F.count("*").alias("n"))
+    both = exact.join(F.broadcast(found), F.col("item") == F.col("l_suppkey"), "left")
+    own, rest = F.abs(F.col("count") - F.col("n")) <= 0.1 * F.col("n"), F.max(F.when(F.col("item").isNull(), F.col("n")))
+    return both.agg((F.bool_and(own) & (F.coalesce(rest, F.lit(0)) <= 1.1 * F.min("count"))).alias("close"))
+
+
+@add("agg_approx_cms", _CLOSE)
+def _(s, d):
+    """Whether the sketch estimates the count of each of the five most frequent items as no less than it is, and no more than the error bound above it."""
+    lines, error = table(s, d, "lineitem"), 0.01
+    raw, rows = lines.agg(F.count_min_sketch("l_suppkey", F.lit(error), F.lit(0.95), F.lit(7)), F.count("*")).first()
+    sketch = s._jvm.org.apache.spark.util.sketch.CountMinSketch.readFrom(bytes(raw))
+    top = lines.groupBy("l_suppkey").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "l_suppkey").limit(5).collect()
+    return s.createDataFrame([(all(r["n"] <= sketch.estimateCount(r["l_suppkey"]) <= r["n"] + error * rows for r in top),)], "close boolean")
 
 
 @add("pivot", "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) FILTER (event_type = 'view') AS view, count(*) FILTER (event_type = 'purchase') AS purchase FROM events GROUP BY 1")
@@ -358,9 +377,12 @@ def _(s, d):
     return table(s, d, "lineitem").select("l_partkey").mapInArrow(even, "n bigint").agg(F.sum("n").alias("n"))
 
 
-@add("sql_script", "SELECT 10 AS n")
+@add("sql_script", "SELECT count(*) AS n FROM nation WHERE n_regionkey < 5")
 def _(s, d):
-    return s.sql("BEGIN DECLARE n INT = 0; WHILE n < 10 DO SET n = n + 1; END WHILE; SELECT n AS n; END")
+    """Regions are counted one after another."""
+    table(s, d, "nation").createOrReplaceTempView("nation")
+    step = "SET n = n + (SELECT count(*) FROM nation WHERE n_regionkey = k); SET k = k + 1;"
+    return s.sql(f"BEGIN DECLARE n BIGINT = 0; DECLARE k INT = 0; WHILE k < 5 DO {step} END WHILE; SELECT n AS n; END")
 
 
 @add("sql_table_function", "SELECT l_orderkey, l_partkey FROM lineitem WHERE l_suppkey = 4")

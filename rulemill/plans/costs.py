@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rulemill.model import Baskets, cols
+from rulemill.plans.lattice import bounded
 
 
 @dataclass
@@ -55,10 +56,11 @@ class UnitCosts:
 def profile(baskets: Baskets, f1: DataFrame) -> CostInputs:
     """f1: (item, cnt)."""
     r, items = baskets.df.agg(F.count("*"), F.countDistinct("item")).first()
-    frequent = baskets.df.join(F.broadcast(f1.select("item")), "item", "left_semi")
+    n = f1.count()
+    frequent = baskets.df.join(bounded(f1.select("item"), n, 1_000_000), "item", "left_semi")
     lengths = frequent.groupBy("tid").count().groupBy("count").agg(F.count("*").alias("t")).collect()  # a row for each length
     rf = sum(x["count"] * x["t"] for x in lengths)
-    return CostInputs(r, baskets.n_tx, items, f1.count(), rf, {x["count"]: x["t"] for x in lengths})
+    return CostInputs(r, baskets.n_tx, items, n, rf, {x["count"]: x["t"] for x in lengths})
 
 
 def support_upper_bound(candidates: DataFrame, f_prev: DataFrame, k: int) -> DataFrame:
@@ -84,8 +86,10 @@ def enumerate_join(x: CostInputs, u: UnitCosts, k: int, supports: float, n_candi
     return filtering + found * u.emit + found * u.join + supports * u.group
 
 
-def enumerate_tally(x: CostInputs, u: UnitCosts, n_frequent: float, exact: bool = True) -> float:
-    return u.join * x.Rf + x.combinations(2, exact) * u.group_inside + n_frequent * u.emit
+def enumerate_tally(x: CostInputs, u: UnitCosts, n_frequent: float, exact: bool = True, cells: int | None = None) -> float:
+    """cells: places of a task's triangular array; where the pairs need more, each costs as much as a grouped row."""
+    each = u.group_inside if cells is None or x.F1 * x.F1 <= cells else u.group
+    return u.join * x.Rf + x.combinations(2, exact) * each + n_frequent * u.emit
 
 
 def enumerate_filtered(x: CostInputs, u: UnitCosts, k: int, supports: float, n_candidates: float, executors: int = 1) -> float:

@@ -53,9 +53,9 @@ def grow(f_prev: DataFrame, k: int, cfg: MiningConfig, rows: int | None = None)
 
 
 def negative_border(levels: list[DataFrame], items: DataFrame, cfg: MiningConfig) -> list[DataFrame]:
-    """For each size, the minimal sets that are not frequent though all their subsets are. items: a column i1 of all items."""
+    """For each size, the minimal sets that are not frequent though all their subsets are. items: a column i1 of all items. Levels are counted, so that joins know what to broadcast."""
     out = [items.select("i1").distinct().join(levels[0].select("i1"), "i1", "left_anti")] if levels else [items.select("i1").distinct()]
     for k in range(2, len(levels) + 2):
-        candidates = grow(levels[k - 2], k, cfg.but(prune="explode_count" if k > 2 else "none"))
+        candidates = grow(levels[k - 2], k, cfg.but(prune="explode_count" if k > 2 else "none"), levels[k - 2].count())
         out.append(candidates.join(levels[k - 1].select(*cols(k)), cols(k), "left_anti") if k <= len(levels) else candidates)
     return out

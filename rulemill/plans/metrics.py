@@ -12,8 +12,8 @@ def timeline(result: MiningResult) -> list[dict]:
 
 
 def data_passes(result: MiningResult) -> int:
-    """Full scans of the baskets: one for each pass, or as many as a sampling run needed."""
-    return next((c["scans"] for c in result.choices if "scans" in c), len(result.passes))
+    """Full scans of the baskets: one for each pass, more for a pass that counts its candidates in parts."""
+    return sum(p.scans for p in result.passes)
 
 
 def itemsets_counted(result: MiningResult) -> int:

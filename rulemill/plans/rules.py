@@ -6,13 +6,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulemill.config import MiningConfig
-from rulemill.functions.primitives import proper_subsets
+from rulemill.functions.primitives import proper_subset_rows
 from rulemill.session import materialise
 
 
 def rules_by_subsets(itemsets: DataFrame, cfg: MiningConfig) -> DataFrame:
-    """(antecedent, consequent, cnt, support, confidence): every split of every set, joined with the antecedent's count."""
-    split = itemsets.where("k > 1").select("items", "cnt", "support", F.explode(proper_subsets("items")).alias("antecedent"))
+    """(antecedent, consequent, cnt, support, confidence): every split of every set, joined with the antecedent's count. A set of k items has 2^k - 2 splits; for long sets rules_by_consequent looks at those that can hold only."""
+    split = proper_subset_rows(itemsets.select("items", "cnt", "support"), "items", "antecedent")
     known = itemsets.select(F.col("items").alias("antecedent"), F.col("cnt").alias("cnt_a"))
     held = split.join(known, "antecedent").where(cfg.confident(F.col("cnt"), F.col("cnt_a")))
     return held.select("antecedent", F.array_except("items", "antecedent").alias("consequent"), "cnt", "support", (F.col("cnt") / F.col("cnt_a")).alias("confidence"))

@@ -80,10 +80,10 @@ _LP = "SELECT l_orderkey AS tid, {c} AS item FROM lineitem JOIN part ON l_partke
 _HEAD = "list_filter(regexp_split_to_array(lower(text), '[^a-z]+'), lambda x: x <> '')"
 VIEWS: dict[str, View] = {
     "order_part": View(_direct("l_partkey"), "SELECT l_orderkey AS tid, l_partkey AS item FROM lineitem", "0.0001", 3),
-    "order_supp": View(_direct("l_suppkey"), "SELECT l_orderkey AS tid, l_suppkey AS item FROM lineitem", "0.005", 2),
+    "order_supp": View(_direct("l_suppkey"), "SELECT l_orderkey AS tid, l_suppkey AS item FROM lineitem", "0.001", 2),
     "order_brand": View(_of_part("p_brand"), _LP.format(c="p_brand"), "0.005", 3),
     "order_type": View(_of_part("p_type"), _LP.format(c="p_type"), "0.05", 4),
-    "cust_supp": View(_of_customer("l_suppkey"), "SELECT o_custkey AS tid, l_suppkey AS item FROM lineitem JOIN orders ON l_orderkey = o_orderkey", "0.2", 2),
+    "cust_supp": View(_of_customer("l_suppkey"), "SELECT o_custkey AS tid, l_suppkey AS item FROM lineitem JOIN orders ON l_orderkey = o_orderkey", "0.1", 2),
     "cust_brand": View(_of_customer("p_brand"), "SELECT o_custkey AS tid, p_brand AS item FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey", "0.65", 2),
     "custyear_brand": View(
         _of_customer("p_brand", lambda: F.concat_ws("_", F.col("o_custkey").cast("string"), F.year("o_orderdate").cast("string"))),
@@ -112,14 +112,32 @@ def first_items(baskets: DataFrame, length: int) -> DataFrame:
     return baskets.withColumn("r", rank).where(F.col("r") <= length).drop("r")
 
 
+#: A multiplicative generator: state -> state * MULTIPLIER mod MODULUS, the same in every SQL engine.
+MULTIPLIER, MODULUS = 48_271, 2_147_483_647
+
+
+def _mixed(key: str) -> str:
+    """SQL of a number below MODULUS that depends on a whole number."""
+    return f"((({key}) % {MODULUS} * {MULTIPLIER}) % {MODULUS} * {MULTIPLIER}) % {MODULUS}"
+
+
+def _synthetic_item(avg_len: int, n_items: int, n_patterns: int, pattern_len: int, seed: int) -> str:
+    """SQL of the item in a slot of a basket: the first half of a basket comes from patterns, the rest is uniform. Slots are numbered from 0."""
+    pattern = f"(({_mixed(f'tid * 7919 + (slot - slot % {pattern_len}) * 104729 + {seed}')}) % {n_patterns})"
+    planned = f"({_mixed(f'{pattern} * 15485863 + (slot % {pattern_len}) * 32452843 + {seed + 1}')}) % {n_items}"
+    noise = f"({_mixed(f'tid * 49979687 + slot * 67867967 + {seed + 2}')}) % {n_items}"
+    return f"CASE WHEN 2 * slot < {avg_len} THEN {planned} ELSE {noise} END"
+
+
 def synthetic(spark: SparkSession, n_tx: int, avg_len: int, n_items: int, n_patterns: int = 50, pattern_len: int = 4, seed: int = 1) -> DataFrame:
     """Baskets of avg_len items: half from a few patterns of pattern_len items that recur, half uniform. Deterministic in seed."""
-    slot = F.explode(F.sequence(F.lit(0), F.lit(avg_len - 1))).alias("slot")
+    slot = F.explode(F.sequence(F.lit(0), F.lit(avg_len - 1)).cast("array<bigint>")).alias("slot")
     rows = spark.range(n_tx).select(F.col("id").alias("tid"), slot)
-    pattern = F.pmod(F.xxhash64("tid", F.floor(F.col("slot") / pattern_len), F.lit(seed)), F.lit(n_patterns))
-    planned = F.pmod(F.xxhash64(pattern, F.col("slot") % pattern_len, F.lit(seed + 1)), F.lit(n_items))
-    noise = F.pmod(F.xxhash64("tid", "slot", F.lit(seed + 2)), F.lit(n_items))
-    return rows.select("tid", F.when(F.col("slot") < avg_len / 2, planned).otherwise(noise).alias("item"))
+    return rows.select("tid", F.expr(_synthetic_item(avg_len, n_items, n_patterns, pattern_len, seed)).alias("item"))
+
+
+def synthetic_sql(n_tx: int, avg_len: int, n_items: int, n_patterns: int = 50, pattern_len: int = 4, seed: int = 1) -> str:
+    return f"SELECT tid, {_synthetic_item(avg_len, n_items, n_patterns, pattern_len, seed)} AS item FROM range({n_tx}) a(tid), range({avg_len}) b(slot)"
 
 
 def supplier_taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -143,6 +161,11 @@ def event_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "events").select(F.col("user_id").alias("sid"), F.unix_micros(F.col("ts").cast("timestamp")).alias("t"), F.col("event_type").alias("item"))
 
 
+def conversation_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(sid, t: turn, item: role) of conversations: short sequences of few items that repeat."""
+    return table(spark, sf_dir, "conversations").select(F.col("conv_id").alias("sid"), F.col("turn").alias("t"), F.col("role").alias("item"))
+
+
 def customer_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(sid, t in days, item) of customers' ordered part types."""
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")).cast("bigint").alias("t"))

@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulemill.session import materialise, scratch_path
+from rulemill.session import scratch_path
 from rulemill.sources.views import table
 
 QUERIES: dict = {}
@@ -71,9 +71,11 @@ def _(s, d):
     return finish(rows, "complete").select("user_id", _micros("session_window.start").alias("t"), F.col("count").alias("n"))
 
 
-@add("dedup", "SELECT DISTINCT user_id, event_type FROM events")
+@add("dedup", "SELECT DISTINCT user_id, event_type, epoch_us(time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01')) AS w FROM events")
 def _(s, d):
-    return finish(source(s, d).select("user_id", "event_type").dropDuplicates(["user_id", "event_type"]))
+    """First events of a kind by user and day: the state of a day goes when the watermark has passed it."""
+    rows = source(s, d).withWatermark("ts", "1 day").select(F.window("ts", "1 day").alias("day"), "user_id", "event_type")
+    return finish(rows.dropDuplicates(["user_id", "event_type", "day"]).select("user_id", "event_type", _micros("day.start").alias("w")))
 
 
 @add("static_join", "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey")
@@ -89,18 +91,31 @@ def _(s, d):
     return finish(a.join(b, F.expr("u = user_id AND ts > t0 AND ts <= t0 + INTERVAL 1 HOUR")).select("a", "b"))
 
 
+def add_pairs(batch: DataFrame, batch_id: int, path: str) -> None:
+    """Counts the pairs of items that baskets gain by a batch (tid, item). Baskets may span batches: what earlier ones brought is stored by batch, and a pair
+    counts where at least one of its items is new. A batch that is run again replaces what it wrote."""
+    spark = batch.sparkSession
+    before = spark.read.schema("tid bigint, item string, batch bigint").parquet(f"{path}/baskets").where(F.col("batch") < batch_id).select("tid", "item")
+    fresh = batch.select("tid", "item").dropna().distinct().join(before, ["tid", "item"], "left_anti")
+    fresh.write.mode("overwrite").parquet(f"{path}/baskets/batch={batch_id}")
+    fresh = spark.read.schema("tid bigint, item string").parquet(f"{path}/baskets/batch={batch_id}")
+    every = fresh.withColumn("new", F.lit(True)).unionByName(before.join(fresh.select("tid").distinct(), "tid", "left_semi").withColumn("new", F.lit(False)))
+    a, b = every.select("tid", F.col("item").alias("i1"), F.col("new").alias("n1")), every.select("tid", F.col("item").alias("i2"), F.col("new").alias("n2"))
+    pairs = a.join(b, "tid").where("i1 < i2 AND (n1 OR n2)")
+    pairs.groupBy("i1", "i2").agg(F.count("*").alias("cnt")).write.mode("overwrite").parquet(f"{path}/pairs/batch={batch_id}")
+
+
 @add("incremental_pairs", "WITH b AS (SELECT DISTINCT user_id AS tid, event_type AS item FROM events) SELECT a.item AS i1, c.item AS i2, count(*) AS cnt FROM b a JOIN b c ON a.tid = c.tid AND a.item < c.item GROUP BY 1, 2")
 def _(s, d):
-    """Each batch of closed baskets adds its pair counts to a stored table; thresholds apply when that is read. Batches are keyed by their id, so a repeat replaces itself."""
+    """Events in five files by time, a batch for each, so that users' baskets span batches; thresholds apply when the counts are read."""
     path = scratch_path(s, "pair-counts")
-
-    def merge(batch: DataFrame, batch_id: int) -> None:
-        b = batch.select(F.col("user_id").alias("tid"), F.col("event_type").alias("item")).distinct()
-        pairs = b.select("tid", F.col("item").alias("i1")).join(b.select("tid", F.col("item").alias("i2")), "tid").where("i1 < i2")
-        pairs.groupBy("i1", "i2").agg(F.count("*").alias("cnt")).write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
-
-    source(s, d).writeStream.foreachBatch(merge).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
-    return s.read.parquet(path).groupBy("i1", "i2").agg(F.sum("cnt").alias("cnt"))
+    events = table(s, d, "events").select(F.col("user_id").alias("tid"), F.col("event_type").alias("item"), "ts")
+    events.repartitionByRange(5, "ts").write.parquet(f"{path}/in")
+    s.createDataFrame([], "tid bigint, item string").write.parquet(f"{path}/baskets/batch=-1")
+    stream = s.readStream.schema("tid bigint, item string").option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
+    query = stream.writeStream.foreachBatch(lambda batch, batch_id: add_pairs(batch, batch_id, path))
+    query.option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema("i1 string, i2 string, cnt bigint, batch bigint").parquet(f"{path}/pairs").groupBy("i1", "i2").agg(F.sum("cnt").alias("cnt"))
 
 
 @add("stateful", "SELECT user_id, string_agg(DISTINCT event_type, ',' ORDER BY event_type) AS items FROM events GROUP BY 1")
@@ -120,23 +135,19 @@ def _(s, d):
     return s.table(name).groupBy("user_id").agg(F.max_by("items", F.length("items")).alias("items"))
 
 
-@add("late", "SELECT count(*) AS n FROM events WHERE ts < (SELECT max(ts) FROM events) - INTERVAL 2 DAY")
+_LATE = "SELECT count(*) AS n FROM events WHERE epoch_us(ts) <= (SELECT epoch_ms(max(ts)) - 172800000 FROM events) * 1000"
+
+
+@add("late", _LATE)
 def _(s, d):
-    """Rows that come after the watermark has passed them are dropped: a second delivery of all rows adds only those that are not late."""
-    folder = scratch_path(s, "late")
+    """Rows that come after the watermark has passed them: a second delivery of all rows, of which the stream reports how many it dropped as late."""
+    folder, path = scratch_path(s, "late"), scratch_path(s, "late-out")
     rows = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    rows.coalesce(1).write.parquet(f"{folder}/1")
-    schema = rows.schema
-    stream = lambda: s.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/*")
-    path = scratch_path(s, "late-out")
-
-    def run():
-        kept = stream().withWatermark("ts", "2 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
-        kept.writeStream.outputMode("append").format("parquet").option("path", path).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
-
-    run()
-    rows.coalesce(1).write.parquet(f"{folder}/2")
-    run()
-    seen = s.read.schema("event_id bigint").parquet(path).count()
-    late = rows.where(F.col("ts") < F.lit(rows.agg(F.max("ts")).first()[0]) - F.expr("INTERVAL 2 DAYS")).count()
-    return materialise(s.createDataFrame([(late if seen == rows.count() else -1,)], "n bigint"), "late")
+    schema, dropped = rows.schema, 0
+    for delivery in (1, 2):
+        rows.write.parquet(f"{folder}/{delivery}")
+        kept = s.readStream.schema(schema).parquet(f"{folder}/*").withWatermark("ts", "2 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
+        query = kept.writeStream.outputMode("append").format("parquet").option("path", path).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start()
+        query.awaitTermination()
+        dropped = sum(o.numRowsDroppedByWatermark for p in query.recentProgress for o in p.stateOperators)
+    return s.createDataFrame([(dropped,)], "n bigint")
