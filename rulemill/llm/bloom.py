@@ -67,6 +67,7 @@ def without(rows: DataFrame, bad: DataFrame, key: Column, name: str) -> DataFram
     seen = Filter(bad, name)
     if not seen.n_keys:
         return rows
-    listed = bad.select(F.col(name).alias("bloom_key")).distinct()
-    doubtful = seen.possible(rows, key)
-    return seen.absent(rows, key).unionByName(doubtful.join(listed, key == F.col("bloom_key"), "left_anti"))
+    listed = bad.select(F.col(name).alias("bloom_key"), F.lit(True).alias("bloom_listed")).distinct()
+    # an outer join and a filter, since the optimiser moves an anti-join in front of the filter's join, where all rows would be shuffled
+    doubtful = seen.possible(rows, key).join(listed, key == F.col("bloom_key"), "left").where(F.col("bloom_listed").isNull())
+    return seen.absent(rows, key).unionByName(doubtful.drop("bloom_key", "bloom_listed"))

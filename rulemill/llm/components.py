@@ -11,6 +11,10 @@ from pyspark.sql import functions as F
 from rulemill.llm.common import Scratch
 
 
+#: A node with more neighbours than this, and than a WIDE-th of all links, meets what is known of it by broadcast; there are fewer than 2 * WIDE such nodes.
+MANY, WIDE = 1000, 5000
+
+
 def connected(links: DataFrame, tmp: Scratch) -> DataFrame:
     """(node, root) of every node of links (a, b), except roots themselves; root is the smallest node reachable.
 
@@ -19,15 +23,22 @@ def connected(links: DataFrame, tmp: Scratch) -> DataFrame:
     """
     edges = tmp.keep(_down(links), "links")
     while not _settled(edges):
+        most = max(MANY, edges.count() // WIDE)
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = _down(both.where("v > u").join(least, "u").select(F.col("v").alias("a"), F.col("m").alias("b")))
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.explode(F.array(F.struct(F.col("v").alias("a"), F.col("m").alias("b")), F.struct(F.col("u").alias("a"), F.col("m").alias("b")))).alias("e"))
+        large = _down(_least(both, most).where("v > u").select(F.col("v").alias("a"), F.least("u", "m").alias("b")))
+        small = _least(large, most).select(F.explode(F.array(F.struct(F.col("v").alias("a"), F.col("m").alias("b")), F.struct(F.col("u").alias("a"), F.col("m").alias("b")))).alias("e"))
         edges = tmp.keep(_down(small.select("e.a", "e.b")), "links")
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
 
 
+def _least(edges: DataFrame, most: int) -> DataFrame:
+    """edges (u, v) with m, the smallest v of each u. Nodes of more than `most` neighbours are few, so their rows need not meet in one task."""
+    known = edges.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
+    wide = F.broadcast(known.where(F.col("n") > most).select("u", "m"))
+    others = edges.join(wide.select("u"), "u", "left_anti").join(known.where(F.col("n") <= most).select("u", "m"), "u")
+    return edges.join(wide, "u").unionByName(others)
+
+
 def _settled(edges: DataFrame) -> bool:
     """Every node has one edge, and it leads to a node without any: stars."""
     once = edges.groupBy("u").agg(F.count("*").alias("n")).where("n > 1").isEmpty()
