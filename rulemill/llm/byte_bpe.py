@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 #: Distinct pre-tokens a worker remembers before it starts anew.
-CACHE = 400_000
+CACHE = 150_000
 #: Longer pre-tokens are not kept, so the cache has a bound in bytes too.
 CACHED_CHARS = 64
 SCHEMA = "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string"

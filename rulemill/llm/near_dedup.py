@@ -41,6 +41,8 @@ SHARED, UNITED = 80, 100
 PIVOTS = 1
 #: Buckets of more members than HOT are spread over SALTS parts when they meet what is known of the bucket.
 HOT, SALTS = 1000, 64
+#: Rows that a task turns into Python values at a time.
+BATCH = 512
 SEED = 20_011
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 #: Odd multipliers of the mixing steps.
@@ -52,6 +54,13 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(29))
 
 
+def small_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Slices of BATCH rows, so that what is made of a batch is small however large it is."""
+    for batch in batches:
+        for at in range(0, len(batch), BATCH):
+            yield batch.slice(at, BATCH)
+
+
 def shingle_set(text: str | None) -> np.ndarray:
     """Sorted distinct 64-bit hashes of the 2-word shingles."""
     from xxhash import xxh3_64_intdigest
@@ -99,7 +108,7 @@ def signatures(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, class: of equal sets, null if empty; bands)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small_batches(batches):
             counts, classes, bands = [], [], []
             for text in batch.column("text"):
                 s = shingle_set(text.as_py())
@@ -116,7 +125,7 @@ def full_sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """(id, least, shingles: packed set) of the classes (id, least: a doc_id that has it); a bounded filter spares the other documents the shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small_batches(batches):
             found = []
             for i, least, text in zip(batch.column("id"), batch.column("least"), batch.column("text"), strict=True):
                 s = shingle_set(text.as_py())
@@ -135,7 +144,7 @@ def compare(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     carried = ["a", "b", "least_a", "least_b"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small_batches(batches):
             shared, united = [], []
             for x, y in zip(batch.column("x"), batch.column("y"), strict=True):
                 p, q = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
@@ -177,7 +186,7 @@ def prefix_pairs(rows: DataFrame, sets: DataFrame, tmp: Scratch) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small_batches(batches):
             lists = [np.frombuffer(v.as_buffer(), np.int64) for v in batch.column("shingles")]
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(lists, pa.list_(pa.int64()))], ["id", "s"])
 
