@@ -8,7 +8,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulemill.config import MiningConfig
-from rulemill.functions.primitives import gather
 from rulemill.model import cols
 from rulemill.plans.lattice import bounded
 from rulemill.session import Scratch, materialise
@@ -36,8 +35,8 @@ class Prepared:
         return self.rows.select("tid", F.col("i").alias(name))
 
     def horizontal(self) -> DataFrame:
-        """(tid, items): sorted arrays."""
-        return gather(self.rows, "tid", "i")
+        """(tid, items): sorted arrays. Rows are a set already."""
+        return self.rows.groupBy("tid").agg(F.sort_array(F.collect_list("i")).alias("items"))
 
     def small(self, df: DataFrame, n: int | None) -> DataFrame:
         return bounded(df, n, self.cfg.broadcast_rows)

@@ -11,10 +11,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulemill.counting.base import Counter, Prepared
-from rulemill.functions.primitives import dense_ids
 from rulemill.model import cols
 
-BLOCK = 1 << 16
+#: Tids of a block of the arrays layout, in bits.
+BLOCK_BITS = 16
 
 
 class TidList(Counter):
@@ -24,16 +24,18 @@ class TidList(Counter):
         self.layout, self.share_prefixes = layout, share_prefixes
 
     def prepare(self, p: Prepared) -> None:
-        ids = dense_ids(p.rows, "tid", keep=p.keep).withColumn("t", F.col("id") - 1)
-        rows = p.rows.join(ids, "tid").select("i", "t")
+        # baskets are numbered where they were gathered, in tid order, so that a task that is run again gives the same numbers; each task has its own range of words
+        gathered = p.rows.groupBy("tid").agg(F.collect_list("i").alias("items")).sortWithinPartitions("tid")
+        numbered = gathered.select(F.monotonically_increasing_id().alias("t"), "items")  # before the items part
+        rows = numbered.select("t", F.explode("items").alias("i"))
         layout = self.layout
         if layout == "auto":  # words pay if a word holds more than one tid of a list on average
             layout = "words" if p.n_rows * 64 >= p.n_tx * max(1, p.n_items) else "arrays"
         if layout == "words":
             bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), F.pmod("t", F.lit(64)).cast("int"))
-            lists = rows.groupBy("i", F.floor(F.col("t") / 64).alias("w")).agg(F.bit_or(bit).alias("list"))
+            lists = rows.groupBy("i", F.shiftright("t", 6).alias("w")).agg(F.bit_or(bit).alias("list"))
         else:
-            lists = rows.groupBy("i", F.floor(F.col("t") / BLOCK).alias("w")).agg(F.sort_array(F.collect_list("t")).alias("list"))
+            lists = rows.groupBy("i", F.shiftright("t", BLOCK_BITS).alias("w")).agg(F.sort_array(F.collect_list("t")).alias("list"))
         p.state |= {"lists": p.keep(lists, "tid-lists"), "layout": layout}
 
     def _and(self, p: Prepared, a: str, b: str):

@@ -7,6 +7,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rulemill.session import Scratch
+
 
 def cols(k: int, prefix: str = "i") -> list[str]:
     """Column names i1..ik."""
@@ -20,15 +22,24 @@ def as_basket_set(df: DataFrame) -> DataFrame:
 
 @dataclass
 class Baskets:
-    """A basket set and the number of baskets in it."""
+    """A basket set, and the number of baskets in it, which is counted when it is first asked for."""
 
     df: DataFrame
-    n_tx: int
+    known_tx: int | None = None
 
     @classmethod
     def of(cls, df: DataFrame) -> Baskets:
-        rows = as_basket_set(df)
-        return cls(rows, rows.agg(F.countDistinct("tid")).first()[0])
+        return cls(as_basket_set(df))
+
+    @property
+    def n_tx(self) -> int:
+        if self.known_tx is None:
+            self.known_tx = self.df.agg(F.countDistinct("tid")).first()[0]
+        return self.known_tx
+
+    def stored(self, tmp: Scratch) -> Baskets:
+        """The same from a table: whatever made the basket set is run once."""
+        return Baskets(tmp.keep(self.df, "source"), self.known_tx)
 
 
 @dataclass

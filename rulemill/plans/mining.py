@@ -47,14 +47,16 @@ def mine(
         from rulemill.plans.adaptive import Adaptive
 
         strategy = Adaptive()
-    counter, least, limit = counter_of(strategy), cfg.least_count(baskets.n_tx), cfg.broadcast_rows
-    began = time.perf_counter()
-    f1 = materialise(frequent_items(baskets, cfg), "level")
-    n = f1.count()
-    result = MiningResult([f1.select(F.col("item").alias("i1"), "cnt")], baskets.n_tx, [PassStats(1, None, n, 0.0, time.perf_counter() - began, "group")])
-    if not n or cfg.max_len == 1:
-        return result
-    with Scratch(f1.sparkSession, "mine") as tmp:
+    counter, limit = counter_of(strategy), cfg.broadcast_rows
+    with Scratch(baskets.df.sparkSession, "mine") as tmp:
+        began = time.perf_counter()
+        baskets = baskets.stored(tmp)
+        least = cfg.least_count(baskets.n_tx)
+        f1 = materialise(frequent_items(baskets, cfg), "level")
+        n = f1.count()
+        result = MiningResult([f1.select(F.col("item").alias("i1"), "cnt")], baskets.n_tx, [PassStats(1, None, n, 0.0, time.perf_counter() - began, "group")])
+        if not n or cfg.max_len == 1:
+            return result
         began = time.perf_counter()
         codes = materialise(dictionary(f1) if prefilter else dictionary_of_all(baskets.df.select("item")), "codes")
         n_codes = n if prefilter else codes.count()

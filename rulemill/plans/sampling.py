@@ -27,7 +27,7 @@ PART = EnumerateFiltered.PART
 def sample_of(baskets: Baskets, percent: int, seed: int = 0) -> Baskets:
     """Baskets whose hashed tid falls into the share: whole baskets, deterministic."""
     rows = baskets.df.where(F.pmod(F.xxhash64("tid", F.lit(seed)), F.lit(100)) < percent)
-    return Baskets(rows, rows.agg(F.countDistinct("tid")).first()[0])
+    return Baskets(rows)
 
 
 def mine_by_sample(baskets: Baskets, cfg: MiningConfig, percent: int = 10, factor: str = "1.0", counter: str = "tidlist", seed: int = 0, coupling: str | None = None) -> MiningResult:
@@ -38,11 +38,12 @@ def mine_by_sample(baskets: Baskets, cfg: MiningConfig, percent: int = 10, facto
     """
     from rulemill.coupling.kernels import COUPLINGS
 
-    spark, least, limit = baskets.df.sparkSession, cfg.least_count(baskets.n_tx), cfg.broadcast_rows
-    lower = cfg.but(min_support=Decimal(str(cfg.min_support)) * Decimal(factor))
-    sample = sample_of(baskets, percent, seed)
-    guess = COUPLINGS[coupling](sample, lower) if coupling else mine(sample, lower, counter)
-    with Scratch(spark, "sample") as tmp:
+    limit, lower = cfg.broadcast_rows, cfg.but(min_support=Decimal(str(cfg.min_support)) * Decimal(factor))
+    with Scratch(baskets.df.sparkSession, "sample") as tmp:
+        baskets = baskets.stored(tmp)
+        least = cfg.least_count(baskets.n_tx)
+        sample = sample_of(baskets, percent, seed)
+        guess = COUPLINGS[coupling](sample, lower) if coupling else mine(sample, lower, counter)
         # codes of all items that are frequent; singles are counted by grouping, which is the border's first level
         single = materialise(baskets.df.groupBy("item").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least), "level")
         codes = materialise(dictionary(single), "codes")
