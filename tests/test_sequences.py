@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from rulemill.config import MiningConfig
 from rulemill.functions import primitives
 from rulemill.plans import taxonomy
-from rulemill.sequence.patterns import METHODS, SequenceConfig, _holds, join_step, mine_sequences, names, prune_step
+from rulemill.sequence.patterns import METHODS, SequenceConfig, join_step, mine_sequences, names, prune_step
 
 ROWS = [
     (1, 0, "a"), (1, 0, "b"), (1, 5, "c"), (1, 9, "a"),
@@ -17,6 +17,22 @@ ROWS = [
 ]
 
 
+def _holds(times, p, k, cfg):
+    """Whether a sequence, times by item, holds the pattern p = (i1, e1, .., ik, ek): all choices of rows are tried."""
+    for chosen in product(*(times.get(p[2 * j], ()) for j in range(k))):
+        for j in range(k):
+            for i in range(j):
+                apart, gap = p[2 * j + 1] - p[2 * i + 1], chosen[j] - chosen[i]
+                if apart == 0 and abs(gap) > cfg.window or apart == 1 and not (gap > cfg.min_gap and (cfg.max_gap is None or gap <= cfg.max_gap)):
+                    break
+            else:
+                continue
+            break
+        else:
+            return True
+    return False
+
+
 def brute(rows, times, least, k):
     shapes = {1: [(1,)], 2: [(1, 1), (1, 2)], 3: [(1, 1, 1), (1, 1, 2), (1, 2, 2), (1, 2, 3)]}[k]
     lists = {}
@@ -81,7 +97,8 @@ def test_primitives(spark):
     assert [len(r[0]) for r in df.select(primitives.k_subsets("items", 2)).collect()] == [3, 0, 0]
     assert [len(r[0]) for r in df.select(primitives.proper_subsets("items")).collect()] == [6, 0, 0]
     long = spark.createDataFrame([([str(i) for i in range(30)],)], "items array<string>")
-    assert long.select(primitives.proper_subsets("items")).first()[0] is None
+    with pytest.raises(Exception, match="more than 20 items"):  # no array holds so many; proper_subset_rows lists them
+        long.select(primitives.proper_subsets("items")).first()
     words = spark.createDataFrame([([7, 1], [3, -1])], "a array<bigint>, b array<bigint>")
     assert words.select(primitives.words_and_count("a", "b")).first()[0] == 3
     ids = {m: sorted(map(tuple, primitives.dense_ids(spark.range(50).select((F.col("id") % 17).alias("v")), "v", m).collect())) for m in ("ranges", "serial")}
