@@ -22,8 +22,8 @@ def connected(links: DataFrame, tmp: Scratch) -> DataFrame:
     to the shared folder; a few suffice, since each shortens paths by a constant factor.
     """
     edges = tmp.keep(_down(links), "links")
-    while not _settled(edges):
-        most = max(MANY, edges.count() // WIDE)
+    while (n := _unsettled(edges)) is not None:
+        most = max(MANY, n // WIDE)
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         large = _down(_least(both, most).where("v > u").select(F.col("v").alias("a"), F.least("u", "m").alias("b")))
         small = _least(large, most).select(F.explode(F.array(F.struct(F.col("v").alias("a"), F.col("m").alias("b")), F.struct(F.col("u").alias("a"), F.col("m").alias("b")))).alias("e"))
@@ -39,10 +39,12 @@ def _least(edges: DataFrame, most: int) -> DataFrame:
     return edges.join(wide, "u").unionByName(others)
 
 
-def _settled(edges: DataFrame) -> bool:
-    """Every node has one edge, and it leads to a node without any: stars."""
-    once = edges.groupBy("u").agg(F.count("*").alias("n")).where("n > 1").isEmpty()
-    return once and edges.join(edges.select(F.col("v").alias("u")).distinct(), "u", "left_semi").isEmpty()
+def _unsettled(edges: DataFrame) -> int | None:
+    """The number of links, or none if every node has one link, to a node without any: stars."""
+    ends = edges.select("u", F.lit(1).alias("up"), F.lit(0).alias("down")).unionByName(edges.select(F.col("v").alias("u"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+    nodes = ends.groupBy("u").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+    n, most, chained = nodes.agg(F.sum("up"), F.max("up"), F.max(F.when(F.col("up") > 0, F.col("down")))).first()
+    return n if n and (most > 1 or chained) else None
 
 
 def _down(links: DataFrame) -> DataFrame:

@@ -80,9 +80,8 @@ def windows_of(items: DataFrame, index: DataFrame) -> DataFrame:
     return counted.select("ik", F.expr("transform(filter(w, x -> x.rare[0].c > 0), x -> named_struct('s', x.s, 'n', x.n, 'need', x.rare.o))").alias("wins")).where(F.size("wins") > 0)
 
 
-def find_windows(index: DataFrame, items: DataFrame, tmp: Scratch) -> DataFrame:
+def find_windows(index: DataFrame, items: DataFrame, n_items: int, n_places: int, tmp: Scratch) -> DataFrame:
     """(k, ik, item_id, shift, hits): for each alignment of an item with a document, the item offsets inside windows that occur there in full."""
-    n_items, n_places = items.agg(F.count("*"), F.coalesce(F.sum(F.size("words")), F.lit(0))).first()
     windows = tmp.keep(windows_of(items, index), "windows")
     n_windows = windows.agg(F.coalesce(F.sum(F.size("wins")), F.lit(0))).first()[0]
     places = items.select("ik", F.posexplode("words").alias("o", "word")).select("ik", "o", F.xxhash64("word").alias("term"))
@@ -126,14 +125,14 @@ def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """(k, doc_id, n_words, n_hit, n_items, items_sha256, contaminated, n_near: items near) of every document."""
     with Scratch(docs.sparkSession, "decontaminate") as tmp:
         items = tmp.keep(items_of(benchmark), "items")
-        terms = items.select(F.explode("words").alias("word")).distinct()
-        index = build_index(docs, terms, terms.count(), tmp)
-        found = tmp.keep(find_windows(index, items, tmp), "found")
+        # there are no more terms than places of terms, and no more pairs than items
+        n_items, n_places = items.agg(F.count("*"), F.coalesce(F.sum(F.size("words")), F.lit(0))).first()
+        index = build_index(docs, items.select(F.explode("words").alias("word")).distinct(), n_places, tmp)
+        found = tmp.keep(find_windows(index, items, n_items, n_places, tmp), "found")
         hit = found.select("k", F.explode(F.transform("hits", lambda o: o + F.col("shift"))).alias("pos")).distinct().groupBy("k").agg(F.count("*").alias("n_hit"))
         which = found.select("k", F.col("item_id").cast("string").alias("item")).distinct().groupBy("k").agg(F.sort_array(F.collect_set("item")).alias("items"), F.count("*").alias("n_items"))
         pairs = tmp.keep(rarest_pairs(items, index), "pairs")
-        n_pairs = pairs.count()
-        close = near(index, pairs, n_pairs).select("k", "first", "second").distinct().join(small(pairs, n_pairs), ["first", "second"])
+        close = near(index, pairs, n_items).select("k", "first", "second").distinct().join(small(pairs, n_items), ["first", "second"])
         close = close.select("k", F.col("item_id").cast("string").alias("item")).distinct().groupBy("k").agg(F.count("*").alias("n_near"))
         rows = index.where(is_row()).select("k", "doc_id", "n_words")
         rows = rows.join(hit.join(which, "k").join(close, "k", "full"), "k", "left").withColumn("n_hit", F.coalesce("n_hit", F.lit(0).cast("bigint")))

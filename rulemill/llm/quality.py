@@ -127,9 +127,11 @@ def estimate(votes: DataFrame, rounds: int = ROUNDS) -> dict[str, float]:
     """Estimates by name, by expectation-maximisation on the counts of vote patterns."""
     with Scratch(votes.sparkSession, "vote-patterns") as tmp:
         patterns = tmp.keep(votes.groupBy(*(f"vote_{r}" for r in RULES)).agg(F.count("*").alias("n")), "counts")
-        now = starting()
+        now, by_name = starting(), F.expr(posterior_sql(lambda e: e))
         for _ in range(rounds):
-            step = patterns.withColumn("p", F.expr(posterior_sql(lambda e: f"{now[e]!r}D")))
+            # estimates come as a table of one row, not as literals, so that all rounds run the same compiled code
+            row = votes.sparkSession.sql(f"SELECT * FROM VALUES (1, {', '.join(f'{now[e]!r}D' for e in now)}) AS t (one, {', '.join(now)})")
+            step = patterns.withColumn("one", F.lit(1)).join(F.broadcast(row), "one").withColumn("p", by_name)
             got = step.agg(*(F.expr(v).alias(k) for k, v in update_sql().items())).first().asDict()
             now = {k: now[k] if got[k] is None else got[k] for k in now}
     return now
