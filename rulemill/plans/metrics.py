@@ -8,7 +8,7 @@ from rulemill.model import MiningResult
 def timeline(result: MiningResult) -> list[dict]:
     """Seconds by pass: candidates, counting; preparation apart."""
     rows = [{"pass": "prepare", "generate": 0.0, "count": result.s_prepare}]
-    return rows + [{"pass": p.k, "generate": p.s_generate, "count": p.s_count, "strategy": p.strategy} for p in result.passes]
+    return rows + [{"pass": p.k, "generate": p.s_generate, "count": p.s_count, "strategy": p.strategy, "scans": p.scans} for p in result.passes]
 
 
 def data_passes(result: MiningResult) -> int:

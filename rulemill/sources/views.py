@@ -8,9 +8,6 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: dochead_word reads the start of a text only, as its SQL says; doc_word has the same queries over whole texts.
-WORDS_OF_HEAD = 12
-
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -52,13 +49,8 @@ def words(text):
     return F.filter(F.split(F.lower(text), "[^a-z]+"), lambda x: x != "")
 
 
-def _document_words(limit: int | None):
-    def view(spark: SparkSession, d: str) -> DataFrame:
-        found = words(F.col("text"))
-        found = F.slice(found, 1, limit) if limit else found
-        return table(spark, d, "documents").select(F.col("doc_id").alias("tid"), F.explode(found).alias("item"))
-
-    return view
+def _document_words(spark: SparkSession, d: str) -> DataFrame:
+    return table(spark, d, "documents").select(F.col("doc_id").alias("tid"), F.explode(words(F.col("text"))).alias("item"))
 
 
 def _user_days(spark: SparkSession, d: str) -> DataFrame:
@@ -77,7 +69,7 @@ class View:
 
 
 _LP = "SELECT l_orderkey AS tid, {c} AS item FROM lineitem JOIN part ON l_partkey = p_partkey"
-_HEAD = "list_filter(regexp_split_to_array(lower(text), '[^a-z]+'), lambda x: x <> '')"
+_WORDS = "list_filter(regexp_split_to_array(lower(text), '[^a-z]+'), lambda x: x <> '')"
 VIEWS: dict[str, View] = {
     "order_part": View(_direct("l_partkey"), "SELECT l_orderkey AS tid, l_partkey AS item FROM lineitem", "0.0001", 3),
     "order_supp": View(_direct("l_suppkey"), "SELECT l_orderkey AS tid, l_suppkey AS item FROM lineitem", "0.001", 2),
@@ -90,8 +82,7 @@ VIEWS: dict[str, View] = {
         "SELECT o_custkey || '_' || year(o_orderdate) AS tid, p_brand AS item FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey", "0.02", 3,
     ),
     "userday_event": View(_user_days, "SELECT user_id || '_' || strftime(ts, '%Y-%m-%d') AS tid, event_type AS item FROM events", "0.05", 3),
-    "dochead_word": View(_document_words(WORDS_OF_HEAD), f"SELECT doc_id AS tid, unnest({_HEAD}[1:{WORDS_OF_HEAD}]) AS item FROM documents", "0.05", 8),
-    "doc_word": View(_document_words(None), f"SELECT doc_id AS tid, unnest({_HEAD}) AS item FROM documents", "0.4", 7),
+    "doc_word": View(_document_words, f"SELECT doc_id AS tid, unnest({_WORDS}) AS item FROM documents", "0.4", 7),
 }
 
 
