@@ -93,7 +93,7 @@ def find_windows(index: DataFrame, items: DataFrame, n_items: int, n_places: int
     # all the other terms of these windows, at their places
     asked = candidates.select("k", "ik", "shift", F.explode(F.expr("array_distinct(flatten(transform(wins, w -> sequence(w.s, w.s + w.n - 1))))")).alias("o"))
     asked = asked.join(small(places, n_places), ["ik", "o"]).withColumn("pos", F.col("shift") + F.col("o"))
-    there = bloom.Filter(candidates, "k").possible(index.where(~is_row()).select("k", "term", "pos"), "k")
+    there = bloom.Filter(candidates.select("k").distinct(), "k").possible(index.where(~is_row()).select("k", "term", "pos"), "k")
     found = asked.join(there, ["k", "term", "pos"]).groupBy("k", "ik", "shift").agg(F.collect_set("o").alias("got"))
     found = found.join(candidates, ["k", "ik", "shift"])
     whole = "filter(wins, w -> size(array_intersect(got, sequence(w.s, w.s + w.n - 1))) = w.n)"
