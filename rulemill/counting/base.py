@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from rulemill.config import MiningConfig
 from rulemill.model import cols
-from rulemill.plans.lattice import bounded
+from rulemill.plans.lattice import bounded, grow
 from rulemill.session import Scratch, materialise
 
 
@@ -52,6 +52,10 @@ class Counter:
     def prepare(self, p: Prepared) -> None:
         """One-time work before pass 2."""
 
+    def generate(self, p: Prepared, previous: DataFrame, k: int, n: int) -> DataFrame:
+        """C_k from F_(k-1), which has n sets."""
+        return grow(previous, k, p.cfg, n)
+
     def count(self, p: Prepared, k: int, candidates: DataFrame | None, n: int | None) -> DataFrame:
         raise NotImplementedError
 

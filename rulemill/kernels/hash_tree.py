@@ -2,7 +2,18 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Collection, Iterable, Iterator
+from itertools import combinations
+
+
+def next_candidates(known: Collection[tuple], k: int) -> list[tuple]:
+    """k-sets all of whose (k-1)-subsets are known: sets that agree in all but the last item are joined, and each further subset is looked up."""
+    known = set(known)
+    heads: dict[tuple, list] = {}
+    for s in sorted(known):
+        heads.setdefault(s[:-1], []).append(s[-1])
+    joined = ((*h, a, b) for h, tails in heads.items() for a, b in combinations(tails, 2))
+    return [s for s in joined if all(s[:j] + s[j + 1 :] in known for j in range(k - 2))]
 
 
 class HashTree:

@@ -13,7 +13,7 @@ from rulemill.counting import COUNTERS
 from rulemill.counting.base import Counter, Prepared
 from rulemill.functions.encode import decode, dictionary, dictionary_of_all, encode
 from rulemill.model import Baskets, MiningResult, PassStats, cols
-from rulemill.plans.lattice import bounded, grow
+from rulemill.plans.lattice import bounded
 from rulemill.session import Scratch, materialise
 
 
@@ -72,7 +72,7 @@ def mine(
             shortcut = k == 2 and counter.pass2_shortcut
             candidates, n_candidates = None, n * (n - 1) // 2 if k == 2 else None
             if not shortcut:
-                candidates = grow(previous, k, cfg, n)
+                candidates = counter.generate(p, previous, k, n)
                 if store_candidates:
                     candidates = tmp.keep(candidates, "candidates")
                     n_candidates = candidates.count()

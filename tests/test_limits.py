@@ -137,3 +137,16 @@ def test_baskets_that_span_batches_lose_no_pair(spark, tmp_path):
             add_pairs(spark.createDataFrame(rows, "tid long, item string"), n, path)
     got = spark.read.schema("i1 string, i2 string, cnt bigint").parquet(f"{path}/pairs").groupBy("i1", "i2").agg(F.sum("cnt")).collect()
     assert {tuple(r) for r in got} == {("a", "b", 2), ("a", "c", 1), ("b", "c", 1)}
+
+
+def test_measures_of_a_run(spark):
+    from rulemill.plans.metrics import itemsets_counted, sampling_floor, space_model, timeline
+
+    b = Baskets.of(frame(spark, random_rows(9)))
+    result = COUPLINGS["cached"](b, MiningConfig("0.2"))
+    steps = timeline(result)
+    assert [s["pass"] for s in steps] == ["prepare", *(p.k for p in result.passes)] and all(s["count"] > 0 for s in steps)
+    assert itemsets_counted(result) == sum(p.n_candidates or 0 for p in result.passes) > 0 and data_passes(result) == len(result.passes)
+    assert sampling_floor(result) == max(p.s_count for p in result.passes)
+    assert result.written["cached-baskets"] > 0 and result.written["source"] > 0
+    assert space_model(10, 4, 3) == {"sorted_rows": 20, "cached_copy": 14, "tid_lists": 13}
