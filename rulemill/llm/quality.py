@@ -14,6 +14,8 @@ table gives no rows; extra columns are ignored by quality_verdicts and carried b
 
 from __future__ import annotations
 
+from math import log
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -124,19 +126,43 @@ def update_sql() -> dict[str, str]:
 
 
 def estimate(votes: DataFrame, rounds: int = ROUNDS) -> dict[str, float]:
-    """Estimates by name, by expectation-maximisation on the counts of vote patterns."""
+    """Estimates by name, by expectation-maximisation on the counts of vote patterns.
+
+    A round gives each pattern its posterior and adds up the good and the bad weight of each rule's votes, three rows for each rule; the estimates are their
+    shares. What votes weigh comes as one array, so all rounds run the same compiled code.
+    """
+    names = list(RULES)
     with Scratch(votes.sparkSession, "vote-patterns") as tmp:
-        patterns = tmp.keep(votes.groupBy(*(f"vote_{r}" for r in RULES)).agg(F.count("*").alias("n")), "counts")
-        now, by_name = starting(), F.expr(posterior_sql(lambda e: e))
+        cast = F.array(*(F.col(f"vote_{r}").cast("int") for r in names)).alias("votes")
+        patterns = tmp.keep(votes.groupBy(cast).agg(F.count("*").alias("n")), "counts")
+        now = starting()
         for _ in range(rounds):
-            # estimates come as a table of one row, not as literals, so that all rounds run the same compiled code
-            row = votes.sparkSession.sql(f"SELECT * FROM VALUES (1, {', '.join(f'{now[e]!r}D' for e in now)}) AS t (one, {', '.join(now)})")
-            step = patterns.withColumn("one", F.lit(1)).join(F.broadcast(row), "one").withColumn("p", by_name)
-            got = step.agg(*(F.expr(v).alias(k) for k, v in update_sql().items())).first().asDict()
-            now = {k: now[k] if got[k] is None else got[k] for k in now}
+            known = F.array(F.lit(log(now["share"] / (1 - now["share"]))), *(F.lit(x) for r in names for x in _weights(now, r)))
+            score = F.expr("aggregate(transform(votes, (v, i) -> w[3 * i + v + 2]), w[0], (a, b) -> a + b)")
+            step = patterns.withColumn("w", known).select("votes", "n", (1.0 / (1.0 + F.exp(-score))).alias("p"))
+            each = step.select((F.col("p") * F.col("n")).alias("good"), ((1 - F.col("p")) * F.col("n")).alias("bad"), F.posexplode("votes").alias("rule", "vote"))
+            sums = {(names[r["rule"]], r["vote"]): (r["good"], r["bad"]) for r in each.groupBy("rule", "vote").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad")).collect()}
+            if not sums:
+                break
+            good, bad = (sum(sums.get((names[0], v), (0.0, 0.0))[y] for v in (-1, 0, 1)) for y in (0, 1))
+            now["share"] = _clipped(good / (good + bad))
+            for e in ESTIMATES:
+                y, vote = int(e[-2] == "b"), 1 if e[-1] == "p" else -1
+                if weight := (good, bad)[y]:
+                    now[e] = _clipped(sums.get((e[:-3], vote), (0.0, 0.0))[y] / weight)
     return now
 
 
+def _clipped(x: float) -> float:
+    return round(min(1 - LEAST, max(LEAST, x)), 9)
+
+
+def _weights(now: dict[str, float], rule: str) -> tuple[float, float, float]:
+    """What a bad vote, none and a good vote of a rule add to the log-odds of a good text."""
+    gp, gn, bp, bn = (now[f"{rule}_{x}"] for x in ("gp", "gn", "bp", "bn"))
+    return log(gn / bn), log(max(LEAST, 1 - gp - gn) / max(LEAST, 1 - bp - bn)), log(gp / bp)
+
+
 def judged(docs: DataFrame, carry: list[Column | str]) -> DataFrame:
     """`carry`, features, votes, base_failed, posterior and kept."""
     rows = features(docs, carry)
