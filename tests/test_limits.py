@@ -128,6 +128,13 @@ def test_patterns_of_four_items_and_items_of_any_type(spark, method):
     assert (97, 1, 98, 2, 99, 3, 97, 4, 2) in four and (97, 1, 98, 1, 99, 2, 97, 3, 2) not in four
 
 
+def test_sids_of_any_type(spark):
+    rows = [(f"s{sid}", t, item) for sid, t, item in ROWS]
+    got = mine_sequences(spark.createDataFrame(rows, "sid string, t long, item string"), MiningConfig("0.5"), SequenceConfig(max_gap=5), "slist")
+    want = mine_sequences(spark.createDataFrame(ROWS, "sid long, t long, item string"), MiningConfig("0.5"), SequenceConfig(max_gap=5), "occurrences")
+    assert [sorted(map(tuple, f.collect())) for f in got] == [sorted(map(tuple, f.collect())) for f in want]
+
+
 def test_baskets_that_span_batches_lose_no_pair(spark, tmp_path):
     path = str(tmp_path)
     spark.createDataFrame([], "tid bigint, item string").write.parquet(f"{path}/baskets/batch=-1")
