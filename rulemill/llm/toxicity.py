@@ -20,9 +20,12 @@ table gives no rows; other columns are ignored, whatever their names.
 from __future__ import annotations
 
 import re
-import zlib
+from collections import Counter
 from collections.abc import Iterable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
+from heapq import nlargest
+from math import log1p
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -56,15 +59,19 @@ def words_of(text: str | None) -> list[str]:
 def subwords(word: str) -> list[int]:
     """Buckets of a word: the whole and its character n-grams, with word ends marked."""
     marked = f"<{word}>"
-    grams = [marked, *(marked[i : i + n] for n in NGRAMS for i in range(len(marked) - n + 1))]
-    return [zlib.crc32(g.encode()) & (BUCKETS - 1) for g in grams]
+    raw = marked.encode()
+    if len(raw) == len(marked):  # pure ASCII: n-grams are slices of bytes
+        grams = [raw, *(raw[i : i + n] for n in NGRAMS for i in range(len(raw) - n + 1))]
+    else:
+        grams = [raw, *(marked[i : i + n].encode() for n in NGRAMS for i in range(len(marked) - n + 1))]
+    return [crc32(g) & (BUCKETS - 1) for g in grams]
 
 
 @dataclass
 class Model:
     """What scoring needs of a trained model: each bucket's share in the logit of a word, and the layer over a text's readings."""
 
-    logits: np.ndarray
+    logits: np.ndarray | list[float]
     weights: np.ndarray
     shift: float
 
@@ -73,19 +80,24 @@ class Model:
         words = words_of(text)
         if not words:
             return [0.0] * 4
-        found = {}
-        for w in words:
-            if w not in found:
-                if (known := cache.get(w)) is None:
-                    if len(cache) >= CACHE:
-                        cache.clear()
-                    known = cache[w] = float(self.logits[subwords(w)].mean())
-                found[w] = known
-        worst = sorted(found.values(), reverse=True)[:WORST]
-        return [worst[0], sum(worst) / WORST, sum(found[w] for w in words) / len(words), float(np.log1p(len(words)))]
+        found, whole = [], 0.0
+        for w, n in Counter(words).items():
+            if (known := cache.get(w)) is None:
+                if len(cache) >= CACHE:
+                    cache.clear()
+                ids = subwords(w)
+                known = cache[w] = float(sum(map(self.logits.__getitem__, ids))) / len(ids)
+            found.append(known)
+            whole += n * known
+        worst = nlargest(WORST, found)
+        return [worst[0], sum(worst) / WORST, whole / len(words), log1p(len(words))]
 
     def score(self, text: str | None, cache: dict) -> float:
-        return float(_sigmoid(np.dot(self.weights, self.readings(text, cache)) + self.shift))
+        return float(_sigmoid(sum(w * x for w, x in zip(self.weights, self.readings(text, cache), strict=True)) + self.shift))
+
+    def quick(self) -> Model:
+        """The same with logits as a list, from which single ones are read faster."""
+        return replace(self, logits=np.asarray(self.logits).tolist())
 
 
 def _sigmoid(x):
@@ -109,7 +121,7 @@ def train(texts: Iterable[str], labels: Iterable[int], share: float | None = Non
         fold[of] = np.arange(len(of)) % FOLDS
     readings = np.zeros((len(y), 4))
     for f in range(FOLDS):
-        model, cache = _embed([known[i] for i in np.flatnonzero(fold != f)], rng), {}
+        model, cache = _embed([known[i] for i in np.flatnonzero(fold != f)], rng).quick(), {}
         for i in np.flatnonzero(fold == f):
             readings[i] = model.readings(known[i][0], cache)
     model = _embed(known, rng)
@@ -198,8 +210,9 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache: dict = {}
+        quick = model.quick()
         for batch in batches:
-            scores = [model.score(t.as_py(), cache) for t in batch.column("text")]
+            scores = [quick.score(t.as_py(), cache) for t in batch.column("text")]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(scores, pa.float64()), pa.array([int(s >= 0.5) for s in scores], pa.int32())], ["doc_id", "held_out", "score", "predicted"])
 
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), held_out().alias("held_out"), "text")
