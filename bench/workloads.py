@@ -144,8 +144,8 @@ def main(name: str, d: str) -> None:
             points.append((r.passes[0].n_frequent, r.passes[-1].s_count))
         out.put(law="pass 2 of tidlist against frequent items", points=points, exponent=round(slope(points[1:]), 2), expected=2)
         points = []
-        for length in (5, 10, 20, 40):
-            r = out.timed({"method": "enumerate_join", "length": length}, lambda n=length: mine(Baskets.of(views.synthetic(spark, 60_000, n, 300, n_patterns=75)), MiningConfig("0.001", max_len=2), EnumerateJoin()))
+        for length in (20, 40, 80, 160):
+            r = out.timed({"method": "enumerate_join", "length": length}, lambda n=length: mine(Baskets.of(views.synthetic(spark, 100_000, n, 1000, n_patterns=250)), MiningConfig("0.001", max_len=2), EnumerateJoin()))
             points.append((length, r.passes[-1].s_count))
         out.put(law="pass 2 of enumerate_join against basket length", points=points, exponent=round(slope(points[1:]), 2), expected=2)
     else:
