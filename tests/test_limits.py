@@ -59,6 +59,25 @@ def test_closure_of_200_levels_and_of_a_long_cycle(spark):
         taxonomy.ancestors(chain.unionByName(spark.createDataFrame([("n200", "n000")], "parent string, child string")))
 
 
+@pytest.mark.parametrize("limit, edges", [("RowLimit", [("r", f"n{i:03}") for i in range(100)]), ("LevelLimit", [(f"n{i}", f"n{i + 1}") for i in range(6)])])
+def test_recursive_closure_goes_beyond_the_limits_of_the_session(spark, limit, edges):
+    key = f"spark.sql.cteRecursion{limit}"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "3")
+    try:
+        edges = spark.createDataFrame(edges, "parent string, child string")
+        assert sorted(map(tuple, taxonomy.ancestors_sql(edges).collect())) == sorted(map(tuple, taxonomy.ancestors(edges).collect()))
+        assert spark.conf.get(key) == "3"
+    finally:
+        spark.conf.set(key, before)
+
+
+@pytest.mark.parametrize("edges", [[("a", "a")], [("a", "b"), ("b", "a")], [("z", "a"), ("a", "b"), ("b", "c"), ("c", "a")]])
+def test_recursive_closure_of_a_cycle_is_an_error(spark, edges):
+    with pytest.raises(Exception, match="has a cycle"):
+        taxonomy.ancestors_sql(spark.createDataFrame(edges, "parent string, child string"))
+
+
 def test_level_loops_have_no_cap():
     cfg = MiningConfig()
     assert cfg.max_len is None and [k for k, _ in zip(cfg.lengths(), range(100), strict=False)][-1] == 101
