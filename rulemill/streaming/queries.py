@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulemill.session import scratch_path
+from rulemill.session import delete, scratch_path
 from rulemill.sources.views import table
 
 QUERIES: dict = {}
@@ -33,13 +33,23 @@ def source(s: SparkSession, d: str) -> DataFrame:
 
 
 def finish(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Run to the end of what is available and return what the sink holds. Complete results go to memory, others to Parquet."""
-    s = df.sparkSession
+    """Run to the end of what is available and return what the sink holds, which is Parquet. Complete results are written whole by each batch, by the tasks, and the last one stays."""
+    s, path = df.sparkSession, scratch_path(df.sparkSession, "stream")
     if mode == "complete":
-        name = f"stream_{uuid.uuid4().hex}"
-        df.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
-        return s.table(name)
-    path = scratch_path(s, "stream")
+        held: list[str] = []
+
+        def replace(batch: DataFrame, batch_id: int) -> None:
+            now = f"{path}/batch-{batch_id}"
+            batch.write.mode("overwrite").parquet(now)
+            for old in held:
+                if old != now:
+                    delete(s, old)
+            held[:] = [now]
+
+        writer = df.writeStream.outputMode(mode).foreachBatch(replace)
+        writer.option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
+        delete(s, f"{path}-checkpoint")
+        return s.read.schema(df.schema).parquet(*held) if held else s.createDataFrame([], df.schema)
     df.writeStream.outputMode(mode).format("parquet").option("path", path).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
     return s.read.schema(df.schema).parquet(path)
 

@@ -24,7 +24,8 @@ from rulemill.plans.mining import mine
 from rulemill.plans.rules import rules_by_subsets
 from rulemill.plans.sampling import mine_by_sample
 from rulemill.sequence.patterns import METHODS, SequenceConfig, mine_sequences
-from rulemill.streaming.queries import add_pairs
+from rulemill.streaming.queries import QUERIES as STREAMS
+from rulemill.streaming.queries import add_pairs, finish
 
 
 def test_rules_of_a_set_of_21_items(spark):
@@ -176,3 +177,14 @@ def test_measures_of_a_run(spark):
     assert sampling_floor(result) == max(p.s_count for p in result.passes)
     assert result.written["cached-baskets"] > 0 and result.written["source"] > 0
     assert space_model(10, 4, 3) == {"sorted_rows": 20, "cached_copy": 14, "tid_lists": 13}
+
+
+def test_complete_streams_leave_nothing_with_the_driver_and_keep_the_last_result(spark, sf, tmp_path):
+    before = {t.name for t in spark.catalog.listTables()}
+    assert STREAMS["stream_session"](spark, sf).agg(F.sum("n")).first()[0] == spark.read.parquet(f"{sf}/events.parquet").count()
+    assert {t.name for t in spark.catalog.listTables()} == before
+    spark.range(6).repartition(3).write.parquet(f"{tmp_path}/in")
+    counts = spark.readStream.schema("id bigint").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in").groupBy((F.col("id") % 2).alias("odd")).count()
+    assert sorted(map(tuple, finish(counts, "complete").collect())) == [(0, 3), (1, 3)]
+    spark.range(0).write.parquet(f"{tmp_path}/none")
+    assert finish(spark.readStream.schema("id bigint").parquet(f"{tmp_path}/none").groupBy("id").count(), "complete").isEmpty()
