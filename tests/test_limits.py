@@ -12,6 +12,7 @@ from test_sequences import ROWS
 
 from rulemill.config import MiningConfig
 from rulemill.counting import COUNTERS, EnumerateFiltered
+from rulemill.counting.base import Prepared
 from rulemill.counting.enumerating import _sparse_kernel, _triangle_kernel
 from rulemill.coupling.kernels import COUPLINGS, mine_in_engine
 from rulemill.functions import primitives
@@ -188,3 +189,19 @@ def test_complete_streams_leave_nothing_with_the_driver_and_keep_the_last_result
     assert sorted(map(tuple, finish(counts, "complete").collect())) == [(0, 3), (1, 3)]
     spark.range(0).write.parquet(f"{tmp_path}/none")
     assert finish(spark.readStream.schema("id bigint").parquet(f"{tmp_path}/none").groupBy("id").count(), "complete").isEmpty()
+
+
+def copied(rows, times):
+    """Each basket so many times, under tids of its own."""
+    return [(t * times + j, i) for t, i in rows if t is not None for j in range(times)]
+
+
+@pytest.mark.parametrize("order", ["first", "last", "fewer"])
+def test_candidates_of_a_multiway_join_come_where_they_make_fewer_rows(spark, order):
+    rows, cfg = copied(random_rows(6), 3), MiningConfig("0.1")
+    counter = COUNTERS["multiway_join"](order=order)
+    assert found(mine(Baskets.of(frame(spark, rows)), cfg, counter)) == brute(rows, cfg.least_count(120))
+    codes = spark.createDataFrame([(t, i) for t in range(50) for i in range(1 + t % 2, 5 + t % 2)], "tid long, i int")
+    p, triples = Prepared(codes, 50, 5, cfg), spark.createDataFrame(list(combinations(range(1, 6), 3)), "i1 int, i2 int, i3 int")
+    assert counter.candidates_last(p, 3, triples.where("i1 = 9")) == (order == "last") and p.folded().count() == 2
+    assert counter.candidates_last(p, 3, triples) == (order != "first")
