@@ -205,3 +205,15 @@ def test_candidates_of_a_multiway_join_come_where_they_make_fewer_rows(spark, or
     p, triples = Prepared(codes, 50, 5, cfg), spark.createDataFrame(list(combinations(range(1, 6), 3)), "i1 int, i2 int, i3 int")
     assert counter.candidates_last(p, 3, triples.where("i1 = 9")) == (order == "last") and p.folded().count() == 2
     assert counter.candidates_last(p, 3, triples) == (order != "first")
+
+
+def test_double_group_meets_equal_baskets_once(spark, monkeypatch):
+    monkeypatch.setattr(COUNTERS["double_group"], "MATCHES", 10)
+    rows, cfg = copied(random_rows(7), 3), MiningConfig("0.1")
+    for how in ("explode", "literal"):
+        result = mine(Baskets.of(frame(spark, rows)), cfg, COUNTERS["double_group"](how))
+        assert found(result) == brute(rows, cfg.least_count(120)) and result.written["folded-baskets"] > 0
+    p = Prepared(spark.createDataFrame([(t, i) for t in range(50) for i in (1, 2, 3)], "tid long, i int"), 50, 3, cfg)
+    counted = COUNTERS["double_group"]().count(p, 3, spark.createDataFrame([(1, 2, 3), (1, 2, 4)], "i1 int, i2 int, i3 int"), 2)
+    assert [tuple(r) for r in counted.collect()] == [(1, 2, 3, 50)] and p.folded().count() == 1
+    assert "SortMergeJoin" not in (plan := counted._jdf.queryExecution().executedPlan().toString()) and plan.count("Window") == 0
