@@ -14,6 +14,7 @@ from rulemill.config import MiningConfig
 from rulemill.counting import COUNTERS, EnumerateFiltered
 from rulemill.counting.base import Prepared
 from rulemill.counting.enumerating import _sparse_kernel, _triangle_kernel
+from rulemill.counting.relational import _walk
 from rulemill.coupling.kernels import COUPLINGS, mine_in_engine
 from rulemill.functions import primitives
 from rulemill.model import Baskets
@@ -217,3 +218,15 @@ def test_double_group_meets_equal_baskets_once(spark, monkeypatch):
     counted = COUNTERS["double_group"]().count(p, 3, spark.createDataFrame([(1, 2, 3), (1, 2, 4)], "i1 int, i2 int, i3 int"), 2)
     assert [tuple(r) for r in counted.collect()] == [(1, 2, 3, 50)] and p.folded().count() == 1
     assert "SortMergeJoin" not in (plan := counted._jdf.queryExecution().executedPlan().toString()) and plan.count("Window") == 0
+
+
+def test_row_walk_keeps_its_state_over_batches_and_walks_in_parts(spark, monkeypatch):
+    monkeypatch.setattr(COUNTERS["row_walk"], "PART", 7)
+    rows, cfg = copied(random_rows(8), 3), MiningConfig("0.1")
+    result = mine(Baskets.of(frame(spark, rows)), cfg, "row_walk")
+    assert found(result) == brute(rows, cfg.least_count(120)) and data_passes(result) > len(result.passes)
+    walked = [(0, 1, 5), (1, 2, 5), (2, 4, 5), (0, 2, 1), (1, 3, 1), (0, 1, 2), (1, 3, 2), (2, 4, 2)]  # baskets 1 2 4, 2 3 and 1 3 4 of weights 5, 1 and 2
+    for cut in range(len(walked) + 1):
+        batches = [pa.RecordBatch.from_pylist([dict(zip(("place", "i", "w"), r, strict=True)) for r in part], pa.schema([("place", pa.int32()), ("i", pa.int32()), ("w", pa.int64())])) for part in (walked[:cut], walked[cut:])]
+        (out,) = _walk([(1, 2), (1, 4), (2, 3), (3, 5)], 2)(iter(batches))
+        assert [tuple(r.values()) for r in out.to_pylist()] == [(1, 2, 5), (1, 4, 7), (2, 3, 1)]
