@@ -15,7 +15,7 @@ from rulemill.counting import COUNTERS, EnumerateFiltered
 from rulemill.counting.base import Prepared
 from rulemill.counting.enumerating import _sparse_kernel, _triangle_kernel
 from rulemill.counting.relational import _walk
-from rulemill.coupling.kernels import COUPLINGS, mine_in_engine
+from rulemill.coupling.kernels import COUPLINGS, baskets_of, mine_cursor, mine_in_engine
 from rulemill.functions import primitives
 from rulemill.model import Baskets
 from rulemill.plans import taxonomy
@@ -230,3 +230,12 @@ def test_row_walk_keeps_its_state_over_batches_and_walks_in_parts(spark, monkeyp
         batches = [pa.RecordBatch.from_pylist([dict(zip(("place", "i", "w"), r, strict=True)) for r in part], pa.schema([("place", pa.int32()), ("i", pa.int32()), ("w", pa.int64())])) for part in (walked[:cut], walked[cut:])]
         (out,) = _walk([(1, 2), (1, 4), (2, 3), (3, 5)], 2)(iter(batches))
         assert [tuple(r.values()) for r in out.to_pylist()] == [(1, 2, 5), (1, 4, 7), (2, 3, 1)]
+
+
+def test_cursor_has_no_limit_of_its_own_and_reads_a_row_for_each_content(spark):
+    rows, cfg = copied(random_rows(9), 3), MiningConfig("0.1")
+    assert found(mine_cursor(Baskets.of(frame(spark, rows)), cfg)) == brute(rows, cfg.least_count(120))
+    many = spark.range(1_000_000).select(F.col("id").alias("tid"), F.explode(F.array(F.lit("a"), F.lit("b"), F.concat(F.lit("c"), F.col("id") % 2))).alias("item"))
+    assert sorted(baskets_of(many)) == [(["a", "b", "c0"], 500_000), (["a", "b", "c1"], 500_000)]
+    want = {("a",): 1_000_000, ("b",): 1_000_000, ("a", "b"): 1_000_000}
+    assert found(mine_cursor(Baskets.of(many), MiningConfig("0.5"))) == want  # 3,000,000 rows
