@@ -239,3 +239,11 @@ def test_cursor_has_no_limit_of_its_own_and_reads_a_row_for_each_content(spark):
     assert sorted(baskets_of(many)) == [(["a", "b", "c0"], 500_000), (["a", "b", "c1"], 500_000)]
     want = {("a",): 1_000_000, ("b",): 1_000_000, ("a", "b"): 1_000_000}
     assert found(mine_cursor(Baskets.of(many), MiningConfig("0.5"))) == want  # 3,000,000 rows
+
+
+def test_sample_of_a_cursor_verifies_baskets_by_weight(spark):
+    rows, cfg = copied(random_rows(10), 5), MiningConfig("0.1")
+    got = mine_by_sample(Baskets.of(frame(spark, rows)), cfg, 30, coupling="cursor")
+    assert found(got) == brute(rows, cfg.least_count(200))
+    many = spark.range(1_000_000).select(F.col("id").alias("tid"), F.explode(F.array(F.lit("a"), F.lit("b"), F.lit("c"))).alias("item"))
+    assert found(mine_by_sample(Baskets.of(many), MiningConfig("0.5"), 70, coupling="cursor")) == {s: 1_000_000 for k in (1, 2, 3) for s in combinations("abc", k)}  # a sample of 2,100,000 rows
