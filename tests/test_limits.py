@@ -3,6 +3,7 @@
 import os
 from itertools import combinations
 
+import duckdb
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -18,6 +19,7 @@ from rulemill.counting.relational import _walk
 from rulemill.coupling.kernels import COUPLINGS, baskets_of, mine_cursor, mine_in_engine
 from rulemill.functions import primitives
 from rulemill.model import Baskets
+from rulemill.operators.mining_queries import ORACLE, QUERIES
 from rulemill.plans import taxonomy
 from rulemill.plans.adaptive import Adaptive
 from rulemill.plans.costs import UnitCosts
@@ -247,3 +249,14 @@ def test_sample_of_a_cursor_verifies_baskets_by_weight(spark):
     assert found(got) == brute(rows, cfg.least_count(200))
     many = spark.range(1_000_000).select(F.col("id").alias("tid"), F.explode(F.array(F.lit("a"), F.lit("b"), F.lit("c"))).alias("item"))
     assert found(mine_by_sample(Baskets.of(many), MiningConfig("0.5"), 70, coupling="cursor")) == {s: 1_000_000 for k in (1, 2, 3) for s in combinations("abc", k)}  # a sample of 2,100,000 rows
+
+
+def test_cost_profile_without_a_frequent_item_equals_its_sql(spark, tmp_path):
+    spark.range(20).selectExpr("id AS l_orderkey", "0L AS l_partkey", "id AS l_suppkey").write.parquet(f"{tmp_path}/sf/lineitem.parquet")
+    spark.range(20).selectExpr("id AS o_orderkey", "id AS o_custkey", "date'1995-01-01' AS o_orderdate").write.parquet(f"{tmp_path}/sf/orders.parquet")
+    con = duckdb.connect()
+    for t in ("lineitem", "orders"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/sf/{t}.parquet/*.parquet'")
+    want = con.execute(ORACLE["cost_profile_cust_supp"]).fetchone()
+    got = tuple(QUERIES["cost_profile_cust_supp"](spark, f"{tmp_path}/sf").first())
+    assert got[3] == 0 and str(got) == str(want)
